@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from urank.llm.common import checkpointed, fields, map_rows, pick
-from urank.llm.tokens import WordEncoder, tokenizer_path
+from urank.llm.tokens import tokenizer_path, word_encoder
 
 CAPACITY = 4096
 END_ID = 1
@@ -41,7 +41,7 @@ def pieces(documents: DataFrame, model: str = "word_bpe_49k.json", capacity: int
     """Per piece: doc_id, piece, start, length, ids_crc32."""
 
     def make():
-        encoder = WordEncoder(tokenizer_path(model))
+        encoder = word_encoder(tokenizer_path(model))
         wide = 4 * capacity
 
         def cut(doc_id, text) -> Iterator[tuple]:

@@ -17,6 +17,7 @@ from __future__ import annotations
 import os
 import re
 from collections.abc import Iterator
+from functools import lru_cache
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -216,6 +217,12 @@ class WordEncoder:
         return new
 
 
+@lru_cache(maxsize=4)
+def word_encoder(path: str) -> WordEncoder:
+    """The encoder of a Python worker: tasks that run in one worker share its file and its table."""
+    return WordEncoder(path)
+
+
 def token_counts(documents: DataFrame, model: str = "piece_bpe_32k.model", limit: int = MAX_TOKENS) -> DataFrame:
     """Per document: doc_id, n_bytes, n_tokens, over_limit."""
 
