@@ -1,4 +1,503 @@
-"""Registered queries of the engine and their DuckDB counterparts."""
+"""Registered queries of the engine and their DuckDB counterparts.
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+Queries name their tables, objects, query points and parameters; everything is computed over whole tables.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from urank.operators import approx, baselines, exact, index, properties, prune, ranks, refine, selection, sweep, uncertain_query, worlds
+from urank.plans import cost, metrics
+from urank.plans import oracles as o
+from urank.sources import datagen, fixtures
+from urank.sources.io import load, materialised
+from urank.streaming import windows
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+
+Q0, K = (0.5, 0.5), 10
+DAY_POINT = (50.0, 43200.0)
+QUERY_PART = 50
+SAMPLES, FEW_SAMPLES = 200, 20
+PRICE_K = 100
+
+
+def query(name: str, sql: str | None = None):
+    """Register a query, with its SQL if there is any."""
+
+    def add(f: Callable[[SparkSession, str], DataFrame]):
+        QUERIES[name] = f
+        if sql is not None:
+            ORACLES[name] = sql
+        return f
+
+    return add
+
+
+def one(spark: SparkSession, *at: float) -> DataFrame:
+    """A single query point, number 0."""
+    return fixtures.points(spark, [(0, list(at))])
+
+
+def answer(df: DataFrame) -> DataFrame:
+    """The columns of a single query's answer."""
+    return df.select("rank_no", "object_id", "score")
+
+
+_ER = o.knn(o.compact(), o.placed(*Q0))
+_MR = o.knn(o.compact(), o.placed(*Q0), o.median())
+
+
+@query("er_knn_parts", _ER)
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.compact(spark, d), one(spark, *Q0), K))
+
+
+@query("er_knn_unpruned", _ER)
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.compact(spark, d), one(spark, *Q0), K, prune=False, buckets=16))
+
+
+@query("er_knn_refined", _ER)
+def _(spark, d):
+    rows = fixtures.compact(spark, d)
+    return answer(refine.refine_knn(materialised(index.build_pyramid(rows, 8)), one(spark, *Q0), rows, K))
+
+
+@query("mr_knn_parts", _MR)
+def _(spark, d):
+    return answer(exact.median_rank_knn(fixtures.compact(spark, d), one(spark, *Q0), K))
+
+
+@query("mr_knn_median_distance", _MR)
+def _(spark, d):
+    return answer(exact.median_rank_knn(fixtures.compact(spark, d), one(spark, *Q0), K, strategy="median_distance"))
+
+
+@query("mr_knn_refined", _MR)
+def _(spark, d):
+    rows = fixtures.compact(spark, d)
+    return answer(refine.refine_knn(materialised(index.build_pyramid(rows, 8)), one(spark, *Q0), rows, K, "median"))
+
+
+@query("quantile_rank_knn", o.knn(o.compact(), o.placed(*Q0), o.median(9, 10)))
+def _(spark, d):
+    return answer(exact.median_rank_knn(fixtures.compact(spark, d), one(spark, *Q0), K, phi=(9, 10)))
+
+
+@query("er_knn_full_scan", _ER)
+def _(spark, d):
+    return answer(baselines.full_scan_knn(fixtures.compact(spark, d), one(spark, *Q0), K))
+
+
+@query("mr_knn_full_scan", _MR)
+def _(spark, d):
+    return answer(baselines.full_scan_knn(fixtures.compact(spark, d), one(spark, *Q0), K, "median"))
+
+
+@query("er_knn_selfjoin", _ER)
+def _(spark, d):
+    return answer(baselines.selfjoin_knn(fixtures.compact(spark, d), one(spark, *Q0), K))
+
+
+@query("er_knn_multi_query", f"with {o.compact()}, {o.MULTI}, {o.PLACED_MULTI}, {o.RANKED}, {o.EXPECTED} {o.top(K, True)}")
+def _(spark, d):
+    return exact.expected_rank_knn(fixtures.compact(spark, d), datagen.query_points(spark, 24, 2), K)
+
+
+@query("mr_knn_multi_query", f"with {o.compact()}, {o.MULTI}, {o.PLACED_MULTI}, {o.RANKED}, {o.median()} {o.top(K, True)}")
+def _(spark, d):
+    return exact.median_rank_knn(fixtures.compact(spark, d), datagen.query_points(spark, 24, 2), K)
+
+
+@query("er_knn_part_lines", o.knn(o.lines("l_partkey"), o.placed(*Q0)))
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.lines_by(spark, d, "l_partkey"), one(spark, *Q0), K))
+
+
+@query("er_knn_supplier_lines", o.knn(o.lines("l_suppkey"), o.placed(*Q0)))
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.lines_by(spark, d, "l_suppkey"), one(spark, *Q0), K))
+
+
+@query("er_knn_order_lines", o.knn(o.lines("l_orderkey"), o.placed(*Q0)))
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.lines_by(spark, d, "l_orderkey"), one(spark, *Q0), K))
+
+
+@query("er_knn_customer_orders", o.knn(o.CUSTOMERS, o.placed(2.0, 1.0)))
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.customers(spark, d), one(spark, 2.0, 1.0), K))
+
+
+@query("er_knn_user_events", o.knn(o.USERS, o.placed(*DAY_POINT)))
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.users(spark, d), one(spark, *DAY_POINT), K))
+
+
+@query("er_knn_label_embeddings", o.LABELS)
+def _(spark, d):
+    at = load(spark, d, "embeddings").where("vec_id = 0").select(F.lit(0).cast("long").alias("query_id"), F.col("embedding").cast("array<double>").alias("coords"))
+    return answer(exact.expected_rank_knn(fixtures.labels(spark, d), at, 5, prune=False, digits=9))
+
+
+@query("er_knn_source_documents", o.knn(o.SOURCES, o.placed(2000.0, 400.0)))
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.sources(spark, d), one(spark, 2000.0, 400.0), K))
+
+
+@query("er_knn_conversations", o.knn(o.CONVERSATIONS, o.placed(2.0, 200.0)))
+def _(spark, d):
+    return answer(exact.expected_rank_knn(fixtures.conversations(spark, d), one(spark, 2.0, 200.0), K))
+
+
+@query("region_filter", o.REGION_FILTER)
+def _(spark, d):
+    kept = prune.region_filter(prune.build_regions(fixtures.compact(spark, d)), one(spark, *Q0), K)
+    return kept.select("object_id", F.round("d_lo", 9).alias("d_lo"), F.round("d_hi", 9).alias("d_hi"), "is_candidate")
+
+
+@query("instance_ranks", o.INSTANCE_RANKS)
+def _(spark, d):
+    return ranks.instance_ranks(fixtures.compact(spark, d), one(spark, *Q0), buckets=16).select("object_id", "instance_id", F.round("r", 6).alias("r"))
+
+
+@query("median_distance", o.MEDIAN_DISTANCE)
+def _(spark, d):
+    return ranks.median_distance(fixtures.compact(spark, d), one(spark, *Q0)).select("object_id", F.round("md", 9).alias("md"))
+
+
+@query("pyramid_levels", o.PYRAMID)
+def _(spark, d):
+    nodes = index.build_pyramid(fixtures.lines_by(spark, d), 8)
+    return nodes.groupBy("level").agg(F.count("*").alias("nodes"), F.sum("w").alias("weight"))
+
+
+@query("interval_rank_bounds", o.INTERVAL_BOUNDS)
+def _(spark, d):
+    found = sweep.interval_rank_bounds(fixtures.user_days(spark, d), buckets=8)
+    return found.select("object_id", F.col("node_id").alias("day"), F.round("r_lo", 6).alias("r_lo"), F.round("r_hi", 6).alias("r_hi"))
+
+
+def _bounds(spark: SparkSession, d: str, score: str) -> DataFrame:
+    return sweep.sweep(fixtures.user_days(spark, d), score).select("object_id", F.round("rmin", 6).alias("rmin"), F.round("rmax", 6).alias("rmax"))
+
+
+@query("object_bounds_expected", f"with {o.USER_DAYS}, {o.BOUNDED}, {o.OBJECT_EXPECTED} {o.SHOW_BOUNDS}")
+def _(spark, d):
+    return _bounds(spark, d, "expected")
+
+
+@query("object_bounds_median", f"with {o.USER_DAYS}, {o.BOUNDED}, {o.OBJECT_MEDIAN} {o.SHOW_BOUNDS}")
+def _(spark, d):
+    return _bounds(spark, d, "median")
+
+
+@query("decide_topk", o.DECIDE)
+def _(spark, d):
+    return selection.decide_topk(sweep.sweep(fixtures.user_days(spark, d)), ["query_id"], K).select("object_id", "status")
+
+
+@query("kth_candidates", o.KTH)
+def _(spark, d):
+    return selection.kth_candidates(fixtures.customer_prices(spark, d), ["query_id"], PRICE_K).select("object_id", "d_lo", "d_hi")
+
+
+@query("quantile_candidates", o.QUANTILE)
+def _(spark, d):
+    return selection.quantile_candidates(fixtures.customer_prices(spark, d), ["query_id"]).select("object_id", "d_lo", "d_hi")
+
+
+@query("max_overlap", o.OVERLAP)
+def _(spark, d):
+    return selection.max_overlap(fixtures.customer_prices(spark, d), ["query_id"]).select("t")
+
+
+@query("overlap_groups")
+def _(spark, d):
+    return selection.overlap_groups(fixtures.user_days(spark, d), ["query_id"]).select("object_id", "node_id", "group_no")
+
+
+@query("group_candidates", o.GROUPS)
+def _(spark, d):
+    return metrics.candidate_sizes(fixtures.customer_prices(spark, d), PRICE_K).select("method", "candidates", "bound_2t")
+
+
+@query("active_cover", o.COVER)
+def _(spark, d):
+    return refine.active_cover(fixtures.user_days(spark, d), ["object_id"])
+
+
+@query("sampled_worlds", o.SAMPLED_WORLDS)
+def _(spark, d):
+    return worlds.sample_worlds(fixtures.compact(spark, d), FEW_SAMPLES).select("world_id", "object_id", "instance_id")
+
+
+def _near(spark: SparkSession, d: str, k: int = K) -> tuple[DataFrame, DataFrame]:
+    """Instances of the contributors only: draws depend on world and object, so those of other objects need not be made."""
+    rows = fixtures.compact(spark, d)
+    regions = materialised(prune.build_regions(rows))
+    kept = prune.region_filter(regions, one(spark, *Q0), k)
+    return rows.join(kept.select("object_id"), "object_id", "left_semi"), regions
+
+
+_SAMPLED = f"with {o.compact()}, {o.drawn(SAMPLES)}, {o.world_placed(*Q0)}, "
+
+
+@query("sampled_er_knn", f"{_SAMPLED}{o.WORLD_EXPECTED} {o.top(K)}")
+def _(spark, d):
+    rows, regions = _near(spark, d)
+    return answer(approx.knn(worlds.sample_worlds(rows, SAMPLES), one(spark, *Q0), K, "expected", regions))
+
+
+@query("sampled_mr_knn", f"{_SAMPLED}{o.WORLD_MEDIAN} {o.top(K)}")
+def _(spark, d):
+    rows, regions = _near(spark, d)
+    return answer(approx.knn(worlds.sample_worlds(rows, SAMPLES), one(spark, *Q0), K, "median", regions))
+
+
+@query("sampled_er_knn_stepwise", f"{_SAMPLED}{o.WORLD_EXPECTED} {o.top(K)}")
+def _(spark, d):
+    rows, regions = _near(spark, d)
+    return answer(approx.knn(worlds.sample_worlds(rows, SAMPLES), one(spark, *Q0), K, "expected", regions, depth_step=8))
+
+
+@query("sampled_mr_knn_stepwise", f"{_SAMPLED}{o.WORLD_MEDIAN} {o.top(K)}")
+def _(spark, d):
+    rows, regions = _near(spark, d)
+    return answer(approx.knn(worlds.sample_worlds(rows, SAMPLES), one(spark, *Q0), K, "median", regions, depth_step=8))
+
+
+@query("sampled_pooled_knn")
+def _(spark, d):
+    rows, regions = _near(spark, d)
+    return answer(approx.knn(worlds.sample_worlds(rows, SAMPLES), one(spark, *Q0), K, "expected", regions, pooled=True))
+
+
+_PRECISION_S, _PRECISION_K = (20, 50, 100, 200), (10, 40)
+
+
+def _precision_sql() -> str:
+    parts = []
+    for k in _PRECISION_K:
+        for s in _PRECISION_S:
+            found = f"select object_id from (select object_id, row_number() over (order by round(avg(rk), 6), object_id) as n from (select * from wr_all where world_id < {s}) group by object_id) where n <= {k}"
+            right = f"select object_id from (select object_id, row_number() over (order by score, object_id) as n from scores) where n <= {k}"
+            parts.append(f"select {s} as s, {k} as k, round((select count(*) from ({found}) where object_id in ({right}))::double / {k}, 6) as precision")
+    union = " union all ".join(parts)
+    return f"with {o.compact()}, {o.placed(*Q0)}, {o.RANKED}, {o.EXPECTED}, {o.drawn(max(_PRECISION_S))}, {o.world_placed(*Q0)}, wr_all as materialized (select world_id, object_id, rk from wr) {union}"
+
+
+@query("sampled_precision", _precision_sql())
+def _(spark, d):
+    most = max(_PRECISION_K)
+    rows, _ = _near(spark, d, most)
+    rows = materialised(rows)
+    q = one(spark, *Q0)
+    drawn = materialised(worlds.sample_worlds(rows, max(_PRECISION_S)))
+    truth = materialised(exact.expected_rank_knn(rows, q, most))
+    out = None
+    for s in _PRECISION_S:
+        regions = prune.build_regions(rows)
+        found = materialised(approx.knn(drawn.where(F.col("world_id") < s), q, most, "expected", regions))
+        for k in _PRECISION_K:
+            p = metrics.precision_at_k(found.where(F.col("rank_no") <= k), truth.where(F.col("rank_no") <= k))
+            row = p.select(F.lit(s).alias("s"), F.lit(k).alias("k"), F.round("precision", 6).alias("precision"))
+            out = row if out is None else out.unionAll(row)
+    return out
+
+
+def _day_worlds(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    rows, _ = worlds.from_table(fixtures.day_worlds(spark, d))
+    return rows, one(spark, *DAY_POINT)
+
+
+_CORRELATED = f"with {o.DAY_WORLDS}, {o.world_placed(*DAY_POINT)}, "
+
+
+@query("correlated_er", f"{_CORRELATED}{o.WORLD_EXPECTED} select object_id, score from scores")
+def _(spark, d):
+    rows, q = _day_worlds(spark, d)
+    return approx.expected_rank(rows, q).select("object_id", F.round("score", 6).alias("score"))
+
+
+@query("correlated_mr", f"{_CORRELATED}{o.WORLD_MEDIAN} select object_id, score from scores")
+def _(spark, d):
+    rows, q = _day_worlds(spark, d)
+    return approx.median_rank(rows, q).select("object_id", F.round("score", 6).alias("score"))
+
+
+@query("nn_probability_knn", f"{_CORRELATED[:-2]} select object_id, round(prob, 6) as prob from (select object_id, count(*) / 6.0::double as prob, row_number() over (order by count(*) desc, object_id) as n from wr where rk = 0 group by object_id) where n <= 10")
+def _(spark, d):
+    rows, q = _day_worlds(spark, d)
+    return baselines.nn_probability_from_worlds(rows, q, K).select("object_id", "prob")
+
+
+@query("nn_probability_independent")
+def _(spark, d):
+    rows, _ = _near(spark, d)
+    return baselines.nn_probability_knn(rows, one(spark, *Q0), K).select("object_id", "prob")
+
+
+@query("set_probability_knn", f"""{_CORRELATED[:-2]}, near as (select world_id, object_id from (select *, row_number() over (partition by world_id order by d, object_id) as n from wr) where n <= 5),
+  sets as (select world_id, string_agg(object_id, ',' order by object_id) as members from near group by world_id)
+  select members, round(count(*) / 6.0::double, 6) as prob from sets group by members""")
+def _(spark, d):
+    rows, q = _day_worlds(spark, d)
+    return baselines.set_probability_knn(rows, q, 5).select("members", "prob")
+
+
+@query("expected_distance_knn", f"""with {o.compact()}, scores as (select 0 as query_id, object_id, round(sum((abs(x - 0.5::double) + abs(y - 0.5::double)) * w::double / wt), 6) as score from inst group by object_id) {o.top(K)}""")
+def _(spark, d):
+    return answer(baselines.expected_distance_knn(fixtures.compact(spark, d), one(spark, *Q0), K))
+
+
+def _query_part(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    rows = materialised(fixtures.compact(spark, d))
+    return rows, fixtures.object_query(rows, [QUERY_PART])
+
+
+@query("uncertain_query_er", o.uncertain(o.EXPECTED, QUERY_PART))
+def _(spark, d):
+    return answer(uncertain_query.knn(*_query_part(spark, d), K))
+
+
+@query("uncertain_query_mr", o.uncertain(o.median(), QUERY_PART))
+def _(spark, d):
+    return answer(uncertain_query.knn(*_query_part(spark, d), K, "median"))
+
+
+@query("uncertain_query_shared_er", o.uncertain(o.EXPECTED, QUERY_PART))
+def _(spark, d):
+    rows, q = _query_part(spark, d)
+    return answer(uncertain_query.refined(materialised(index.build_pyramid(rows, 8)), rows, q, K, synchronised=False))
+
+
+@query("uncertain_query_shared_mr", o.uncertain(o.median(), QUERY_PART))
+def _(spark, d):
+    rows, q = _query_part(spark, d)
+    return answer(uncertain_query.refined(materialised(index.build_pyramid(rows, 8)), rows, q, K, "median", synchronised=False))
+
+
+@query("uncertain_query_synchronised_er", o.uncertain(o.EXPECTED, QUERY_PART))
+def _(spark, d):
+    rows, q = _query_part(spark, d)
+    return answer(uncertain_query.refined(materialised(index.build_pyramid(rows, 8)), rows, q, K))
+
+
+@query("uncertain_query_synchronised_mr", o.uncertain(o.median(), QUERY_PART))
+def _(spark, d):
+    rows, q = _query_part(spark, d)
+    return answer(uncertain_query.refined(materialised(index.build_pyramid(rows, 8)), rows, q, K, "median"))
+
+
+@query("uncertain_query_per_instance")
+def _(spark, d):
+    rows, q = _query_part(spark, d)
+    return uncertain_query.per_instance(rows, q, K)
+
+
+@query("uncertain_query_sampled", o.uncertain_sampled(QUERY_PART, 100))
+def _(spark, d):
+    rows, q = _query_part(spark, d)
+    near, _ = uncertain_query.contributing(rows, q, K)
+    return answer(uncertain_query.sampled(worlds.sample_worlds(near, 100), q, K))
+
+
+@query("dominance_pairs", o.DOMINANCE)
+def _(spark, d):
+    rows = fixtures.labels(spark, d)
+    at = load(spark, d, "embeddings").where("vec_id = 0").select(F.lit(0).cast("long").alias("query_id"), F.col("embedding").cast("array<double>").alias("coords"))
+    return properties.dominance_pairs(rows, at, digits=9).select("x", "y")
+
+
+@query("containment_check", f"{_ER.replace('select rank_no::int as rank_no, object_id, score', 'select object_id, 0 as k')} and false")
+def _(spark, d):
+    scores = materialised(exact.scores(fixtures.compact(spark, d), one(spark, *Q0), K + 1))
+    return properties.containment(lambda k: exact.rank_topk(scores, k), K + 1).select("object_id", "k")
+
+
+@query("value_invariance_check", f"{_ER.replace('select rank_no::int as rank_no, object_id, score', 'select object_id')} and false")
+def _(spark, d):
+    rows = materialised(exact.contributor_rows(fixtures.compact(spark, d), one(spark, *Q0), K))
+    score = lambda r: exact.rank_topk(ranks.expected_rank(ranks.strictly_nearer(r).where("is_candidate")), K)
+    return properties.value_invariance(rows, score, lambda x: x * x + 1).select("object_id")
+
+
+_GRID = [(n, k, r) for n in (2000, 20000, 100000) for k in (10, 40, 100) for r in (0.005, 0.02)]
+
+
+@query("expected_candidates_model", "select n::bigint as n, k::bigint as k, r, round(n * pi() * pow(sqrt(k / (pi() * n)) + 4 * r, 2), 6) as value from (values " + ", ".join(f"({n}, {k}, {r}::double)" for n, k, r in _GRID) + ") t(n, k, r)")
+def _(spark, d):
+    return spark.createDataFrame([(n, k, r, round(cost.expected_candidates(n, k, r), 6)) for n, k, r in _GRID], "n long, k long, r double, value double")
+
+
+_LEAF_SQL = """select n::bigint as n, k::bigint as k, r, score, round(n * 2000 * pi() / 32 * (pow(far + side / 2, 2) - pow(greatest(side / 2, near) - side / 2, 2)), 4) as value
+  from (select *, case when score = 'expected' then c - r - side else c - 1.5 * side end as near, case when score = 'expected' then c + r + side else c + 1.5 * side end as far
+        from (select *, r * sqrt(2 * pi() * 32 / 2000) as side, sqrt(k / (pi() * n)) as c from (values """
+
+
+@query("leaf_io_model", _LEAF_SQL + ", ".join(f"({n}, {k}, {r}::double, '{s}')" for n, k, r in _GRID for s in ("expected", "median")) + ") t(n, k, r, score)))")
+def _(spark, d):
+    rows = [(n, k, r, s, round(cost.expected_leaf_io(n, 2000, 32, k, r, s), 4)) for n, k, r in _GRID for s in ("expected", "median")]
+    return spark.createDataFrame(rows, "n long, k long, r double, score string, value double")
+
+
+@query("sample_size_model")
+def _(spark, d):
+    rows = [(e, p, k, n, cost.samples_for_error(e, p), cost.samples_for_precision(e, p, k, n), cost.swap_probability(e * n, n, 200)) for e in (0.05, 0.1) for p in (0.05, 0.1) for k in (10, 40) for n in (2000, 63000)]
+    return spark.createDataFrame(rows, "eps double, delta double, k long, n long, for_error long, for_precision long, swap_at_200 double")
+
+
+def _generated(spark: SparkSession, d: str, family: str, dim: int = 2, m: int = 50, r: float = 0.02) -> DataFrame:
+    columns = ["p_retailprice", "p_size", "p_partkey"][:dim]
+    return datagen.instances(datagen.centres_from(load(spark, d, "part"), "p_partkey", columns), m, r, family, dim)
+
+
+for _family in datagen.FAMILIES:
+    for _dim in (2, 3):
+        _name = "generated_instances_er" if (_family, _dim) == ("uniform", 2) else f"generated_{_family}_{_dim}d_er"
+        query(_name)(lambda spark, d, f=_family, n=_dim: answer(exact.expected_rank_knn(_generated(spark, d, f, n), one(spark, *[0.5] * n), K)))
+
+
+@query("continuous_discretised_er")
+def _(spark, d):
+    centres = datagen.centres_from(load(spark, d, "part"), "p_partkey", ["p_retailprice", "p_size"])
+    params = centres.withColumn("radius", F.lit(0.02)).withColumn("family", F.when(F.col("object_id") % 2 == 0, "normal").otherwise("uniform"))
+    return answer(exact.expected_rank_knn(datagen.discretise(params, 7), one(spark, *Q0), K))
+
+
+@query("continuous_sampled_er")
+def _(spark, d):
+    centres = datagen.centres_from(load(spark, d, "part"), "p_partkey", ["p_retailprice", "p_size"])
+    params = centres.withColumn("radius", F.lit(0.02)).withColumn("family", F.when(F.col("object_id") % 2 == 0, "normal").otherwise("uniform"))
+    return answer(exact.expected_rank_knn(datagen.sample_continuous(params, 40), one(spark, *Q0), K))
+
+
+@query("refinement_accesses")
+def _(spark, d):
+    rows = materialised(fixtures.compact(spark, d))
+    nodes = materialised((index.build_pyramid(rows, 8)))
+    q = one(spark, *Q0)
+    out = baselines.full_scan_accesses(nodes, q, K, 8).withColumn("method", F.lit("full_scan"))
+    for score in ("expected", "median"):
+        log = refine.RoundLog()
+        refine.refine(nodes, refine.point_nodes(q), K, score, log=log)
+        out = out.unionByName(log.accesses().withColumn("method", F.lit(f"refine_{score}")))
+    return out.select("method", "probed")
+
+
+@query("windowed_knn", f"""with inst as (select date_trunc('day', ts) as win, user_id as object_id, value as x, (hour(ts) * 3600 + minute(ts) * 60 + floor(second(ts)))::double as y,
+    1 as w, count(*) over (partition by date_trunc('day', ts), user_id) as wt from events),
+  placed as (select win as query_id, object_id, w, wt, sqrt((x - 50.0::double) * (x - 50.0::double) + (y - 43200.0::double) * (y - 43200.0::double)) as d from inst),
+  {o.RANKED}, {o.EXPECTED} select strftime(query_id, '%Y-%m-%d') as window_start, rank_no::int as rank_no, object_id, score
+  from (select *, row_number() over (partition by query_id order by score, object_id) as rank_no from scores) where rank_no <= 5""")
+def _(spark, d):
+    rows = windows.windowed_objects(load(spark, d, "events"), "user_id", [F.col("value"), fixtures.second_of_day()], "ts", "1 day")
+    found = windows.window_knn(rows, list(DAY_POINT), 5)
+    return found.select(F.date_format("window_start", "yyyy-MM-dd").alias("window_start"), "rank_no", "object_id", "score")
