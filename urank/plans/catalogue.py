@@ -411,9 +411,7 @@ def _(spark, d):
 
 @query("dominance_pairs", o.DOMINANCE)
 def _(spark, d):
-    rows = fixtures.labels(spark, d)
-    at = load(spark, d, "embeddings").where("vec_id = 0").select(F.lit(0).cast("long").alias("query_id"), F.col("embedding").cast("array<double>").alias("coords"))
-    return properties.dominance_pairs(rows, at, digits=9).select("x", "y")
+    return properties.dominance_pairs(fixtures.sources(spark, d), one(spark, 0.0, 0.0)).select("x", "y")
 
 
 @query("containment_check", f"{_ER.replace('select rank_no::int as rank_no, object_id, score', 'select object_id, 0 as k')} and false")
@@ -456,7 +454,8 @@ def _(spark, d):
 
 def _generated(spark: SparkSession, d: str, family: str, dim: int = 2, m: int = 50, r: float = 0.02) -> DataFrame:
     columns = ["p_retailprice", "p_size", "p_partkey"][:dim]
-    return datagen.instances(datagen.centres_from(load(spark, d, "part"), "p_partkey", columns), m, r, family, dim)
+    # generated data are made once and kept, as a data set is
+    return materialised(datagen.instances(datagen.centres_from(load(spark, d, "part"), "p_partkey", columns), m, r, family, dim))
 
 
 for _family in datagen.FAMILIES:

@@ -133,7 +133,7 @@ QUANTILE = f"""with {PRICES}, tot as (select sum(w) as t from iv),
     l as (select min(d_lo) as l from (select d_lo, sum(w) over (order by d_lo range unbounded preceding) as c from iv), tot where 2 * c >= t),
     r as (select min(d_hi) as r from (select d_hi, sum(w) over (order by d_hi range unbounded preceding) as c from iv), tot where 2 * c >= t)
     select object_id, d_lo, d_hi from iv, l, r where d_lo <= r.r and d_hi >= l.l"""
-DEPTH = "(select max(c) as t from (select sum(s) over (order by at, kind rows unbounded preceding) as c from (select d_lo as at, 0 as kind, 1 as s from iv union all select d_hi, 1, -1 from iv)))"
+DEPTH = "(select max(c) as t from (select sum(s) over (order by pos, kind rows unbounded preceding) as c from (select d_lo as pos, 0 as kind, 1 as s from iv union all select d_hi, 1, -1 from iv)))"
 OVERLAP = f"with {PRICES} select t::bigint as t from {DEPTH}"
 COVER = f"""with {USER_DAYS}, a as (select object_id, d_lo, d_hi, max(d_hi) over (partition by object_id order by d_lo, d_hi rows between unbounded preceding and 1 preceding) as reached from iv),
     b as (select *, sum(case when reached is null or d_lo > reached then 1 else 0 end) over (partition by object_id order by d_lo, d_hi rows unbounded preceding) as island from a)
@@ -187,9 +187,8 @@ def uncertain_sampled(part: int, s: int, k: int = 10) -> str:
     {WORLD_EXPECTED} {top(k)}"""
 
 
-DOMINANCE = """with v as (select label::bigint as object_id, embedding::double[] as e, count(*) over (partition by label) as wt from embeddings),
-    q as (select embedding::double[] as qe from embeddings where vec_id = 0),
-    p as (select object_id, wt, round(list_distance(e, qe), 9) as d from v, q),
+DOMINANCE = f"""with {SOURCES}, {placed(0.0, 0.0)},
+    p as (select object_id, wt, d from placed),
     c as (select g.d, o.object_id, floor(count(p.d) * 1000000 / any_value(o.wt)) as upto from (select distinct d from p) g, (select object_id, any_value(wt) as wt from p group by 1) o
           left join p on p.object_id = o.object_id and p.d <= g.d group by g.d, o.object_id)
     select a.object_id as x, b.object_id as y from c a join c b on a.d = b.d and a.object_id <> b.object_id

@@ -15,6 +15,15 @@ SIGMA_SHARE, ZIPF_Z, ZIPF_BINS = 0.2, 0.5, 100
 FAMILIES = ("uniform", "normal", "zipf")
 
 
+def _numbers(first: int, last: int) -> Column:
+    return F.sequence(F.lit(first).cast("long"), F.lit(last).cast("long"))
+
+
+def _computed(rows: DataFrame, **columns: Column) -> DataFrame:
+    """Add columns behind a generator, which keeps the optimiser from writing their expressions out at every use."""
+    return rows.select("*", F.inline(F.array(F.struct(*(c.alias(n) for n, c in columns.items())))))
+
+
 def uniform_centres(spark: SparkSession, n: int, dim: int, seed: int = 1, side: float = 1.0) -> DataFrame:
     """Centres in a cube: object_id, coords."""
     ids = spark.range(n).withColumnRenamed("id", "object_id")
@@ -29,10 +38,14 @@ def centres_from(table: DataFrame, id_column: str, columns: list[str], side: flo
 
 
 def _direction(dim: int, *key: Column) -> list[Column]:
-    """A uniform direction in two or three dimensions; in more, a normalised vector of normal numbers."""
+    """A uniform direction in two dimensions; in more, from a uniform height and angle (three) or normal numbers."""
+    angle = hash_uniform(F.lit("a"), *key) * (2 * math.pi)
     if dim == 2:
-        angle = hash_uniform(F.lit("a"), *key) * (2 * math.pi)
         return [F.cos(angle), F.sin(angle)]
+    if dim == 3:
+        height = hash_uniform(F.lit("h"), *key) * 2 - 1
+        flat = F.sqrt(1 - height * height)
+        return [flat * F.cos(angle), flat * F.sin(angle), height]
     normal = [_normal(F.lit(f"n{i}"), *key) for i in range(dim)]
     length = F.sqrt(sum((x * x for x in normal[1:]), normal[0] * normal[0]))
     return [F.when(length > 0, x / length).otherwise(F.lit(1.0 / math.sqrt(dim))) for x in normal]
@@ -75,25 +88,25 @@ def instances(centres: DataFrame, m: int, r: float, family: str = "zipf", dim: i
     """
     if family not in FAMILIES:
         raise ValueError(f"family {family} is none of {FAMILIES}")
-    rows = centres.select("object_id", F.col("coords").alias("c_"), F.explode(F.sequence(F.lit(1), F.lit(m))).cast("long").alias("instance_id"))
+    rows = centres.select("object_id", F.col("coords").alias("c_"), F.explode(_numbers(1, m)).alias("instance_id"))
     key = (F.lit(seed), F.col("object_id"), F.col("instance_id"))
     w = (F.col("instance_id") % 5 + 1).cast("long") if weights == "skewed" else F.lit(1).cast("long")
     total = sum(i % 5 + 1 for i in range(1, m + 1)) if weights == "skewed" else m
+    way = {f"way{i}_": x for i, x in enumerate(_direction(dim, *key))}
     if family != "zipf":
-        length, way = _radial(family, dim, r, *key), _direction(dim, *key)
-        offsets = [length * x for x in way]
+        rows = _computed(rows, length_=_radial(family, dim, r, *key), **way)
+        offsets = [F.col("length_") * F.col(f"way{i}_") for i in range(dim)]
     else:
         anchor_key = (F.lit(f"z{seed}"), F.col("object_id"))
-        at, to = _radial("uniform", dim, r, *anchor_key), _direction(dim, *anchor_key)
-        anchor = [at * x for x in to]
         limits = F.array(*map(F.lit, _zipf_share(z, ZIPF_BINS)))
-        u = hash_uniform(F.lit("b"), *key)
-        bin_no = F.size(F.filter(limits, lambda c: c < u))
-        step = (bin_no + hash_uniform(F.lit("s"), *key)) / ZIPF_BINS * (2 * r)
-        raw = [a + step * x for a, x in zip(anchor, _direction(dim, *key), strict=True)]
-        size = F.sqrt(sum((x * x for x in raw[1:]), raw[0] * raw[0]))
-        shrink = F.when(size > r, F.lit(r) / size).otherwise(F.lit(1.0))
-        offsets = [x * shrink for x in raw]
+        to = {f"to{i}_": x for i, x in enumerate(_direction(dim, *anchor_key))}
+        rows = _computed(rows, at_=_radial("uniform", dim, r, *anchor_key), u_=hash_uniform(F.lit("b"), *key), s_=hash_uniform(F.lit("s"), *key), **to, **way)
+        rows = _computed(rows, step_=(F.size(F.filter(limits, lambda c: c < F.col("u_"))) + F.col("s_")) / ZIPF_BINS * (2 * r))
+        raw = [F.col("at_") * F.col(f"to{i}_") + F.col("step_") * F.col(f"way{i}_") for i in range(dim)]
+        rows = _computed(rows, **{f"raw{i}_": x for i, x in enumerate(raw)})
+        size = F.sqrt(sum((F.col(f"raw{i}_") * F.col(f"raw{i}_") for i in range(1, dim)), F.col("raw0_") * F.col("raw0_")))
+        rows = _computed(rows, shrink_=F.when(size > r, F.lit(r) / size).otherwise(F.lit(1.0)))
+        offsets = [F.col(f"raw{i}_") * F.col("shrink_") for i in range(dim)]
     coords = F.array(*(F.col("c_")[i] + offsets[i] for i in range(dim)))
     return rows.select("object_id", "instance_id", coords.alias("coords"), w.alias("w"), F.lit(total).cast("long").alias("w_total")).select(*INSTANCES.names)
 
@@ -112,7 +125,7 @@ def query_objects(centres: DataFrame, n: int, m: int, r: float, family: str = "u
 
 def sample_continuous(params: DataFrame, s: int, dim: int = 2, seed: int = 3) -> DataFrame:
     """Instances drawn from continuous objects (object_id, coords as centre, radius, family uniform or normal)."""
-    rows = params.select("object_id", F.col("coords").alias("c_"), "radius", "family", F.explode(F.sequence(F.lit(1), F.lit(s))).cast("long").alias("instance_id"))
+    rows = params.select("object_id", F.col("coords").alias("c_"), "radius", "family", F.explode(_numbers(1, s)).alias("instance_id"))
     key = (F.lit(seed), F.col("object_id"), F.col("instance_id"))
     length = F.when(F.col("family") == "normal", _radial("normal", dim, 1.0, *key)).otherwise(_radial("uniform", dim, 1.0, *key)) * F.col("radius")
     coords = F.array(*(F.col("c_")[i] + length * x for i, x in enumerate(_direction(dim, *key))))
@@ -124,7 +137,7 @@ def discretise(params: DataFrame, cells: int, dim: int = 2) -> DataFrame:
 
     A cell's weight is the density at its centre; cells whose centre is outside the ball are left out.
     """
-    rows = params.select("object_id", F.col("coords").alias("c_"), "radius", "family", F.explode(F.sequence(F.lit(0), F.lit(cells**dim - 1))).cast("long").alias("cell_"))
+    rows = params.select("object_id", F.col("coords").alias("c_"), "radius", "family", F.explode(_numbers(0, cells**dim - 1)).alias("cell_"))
     offsets = [((F.floor(F.col("cell_") / cells**i) % cells) + 0.5) / cells * 2 - 1 for i in range(dim)]
     square = sum((x * x for x in offsets[1:]), offsets[0] * offsets[0])
     inside = rows.withColumn("square_", square).where("square_ <= 1")
