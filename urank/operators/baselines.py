@@ -32,9 +32,9 @@ def enumerate_knn(instances: DataFrame, queries: DataFrame, k: int, score: str =
 
 def instance_ranks_bruteforce(rows: DataFrame) -> DataFrame:
     """Ranks by comparing every pair of placed instances (query_id, object_id, instance_id, d, w, w_total)."""
-    other = rows.select("query_id", F.col("object_id").alias("o_"), F.col("d").alias("d_"), ranks.share().alias("p_"))
-    nearer = (F.col("d_") < F.col("d")) & (F.col("o_") != F.col("object_id"))
-    joined = rows.join(other, (rows["query_id"] == other["query_id"]) & nearer, "left").drop(other["query_id"])
+    other = rows.select(F.col("query_id").alias("q_"), F.col("object_id").alias("o_"), F.col("d").alias("d_"), ranks.share().alias("p_"))
+    nearer = (F.col("q_") == F.col("query_id")) & (F.col("d_") < F.col("d")) & (F.col("o_") != F.col("object_id"))
+    joined = rows.join(other, nearer, "left")
     return joined.groupBy("query_id", "object_id", "instance_id", "w", "w_total").agg(F.coalesce(F.sum("p_"), F.lit(0.0)).alias("r"))
 
 
