@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -57,6 +58,13 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
 
 
 def materialised(df: DataFrame) -> DataFrame:
-    """Write to the checkpoint folder and go on from there: a round's plan does not grow with the rounds before it."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """Write to the shared checkpoint folder as Parquet and go on from the files.
+
+    Lineage ends, losing an executor loses nothing, and the optimiser knows the real size: plans that grew by rounds of
+    joins would otherwise carry size estimates that multiply without end.
+    """
+    spark = df.sparkSession
+    ensure_checkpoint_dir(spark)
+    path = f"{spark.sparkContext.getCheckpointDir().rstrip('/')}/step-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
