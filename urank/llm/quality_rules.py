@@ -114,7 +114,7 @@ def js_distance(p: Column, q: Column) -> Column:
     part = lambda x, m: F.when(x > 0, x * F.log2(x / m)).otherwise(F.lit(0.0))
     terms = lambda sp, sq: F.zip_with(p, q, lambda a, b: (part(a / sp, (a / sp + b / sq) / 2) + part(b / sq, (a / sp + b / sq) / 2)) / 2)
     both = _let(F.struct(total(p).alias("p"), total(q).alias("q")), lambda s: F.when((s["p"] > 0) & (s["q"] > 0), F.aggregate(terms(s["p"], s["q"]), F.lit(0.0), lambda x, y: x + y)))
-    return F.sqrt(F.greatest(both, F.lit(0.0)))
+    return F.sqrt(_let(both, lambda b: F.when(b < 0, F.lit(0.0)).otherwise(b)))
 
 
 def judged(documents: DataFrame, refs: DataFrame | None = None) -> DataFrame:
