@@ -23,7 +23,7 @@ from urank.llm.common import checkpointed, pick
 SHARDS = 16
 SEED = 20_240_501
 #: Rows in a bucket, on average.
-BUCKET_ROWS = 20_000
+BUCKET_ROWS = 4_000
 _UNIT = float(1 << 53)
 
 
