@@ -151,7 +151,7 @@ def test_shards(spark, monkeypatch):
     rnd = random.Random(8)
     rows = [(k, prose(k, 5), "en", "big" if k % 3 == 0 else f"s{rnd.randint(0, 30)}", 0) for k in range(10, 1000)] + odd_rows()
     answers = []
-    for bucket in (4_000, 50):
+    for bucket in (1_000, 50):
         monkeypatch.setattr(sharding, "BUCKET_ROWS", bucket)
         got = sharding.shard(with_clashes(docs(spark, rows)).repartition(5)).collect()
         assert Counter(r["doc_id"] for r in got) == Counter(r[0] for r in rows)

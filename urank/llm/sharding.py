@@ -22,8 +22,8 @@ from urank.llm.common import checkpointed, pick
 
 SHARDS = 16
 SEED = 20_240_501
-#: Rows in a bucket, on average.
-BUCKET_ROWS = 4_000
+#: Rows in a bucket, on average: a source gets as many buckets as its rows ask for.
+BUCKET_ROWS = 1_000
 _UNIT = float(1 << 53)
 
 
@@ -32,9 +32,10 @@ def _uniform(*of: Column) -> Column:
     return F.shiftrightunsigned(F.xxhash64(F.lit(SEED), *of), 11) / F.lit(_UNIT)
 
 
-def _ranked(df: DataFrame, strata: list[str], place: str, ties: list[str], buckets: int) -> DataFrame:
-    """Add rank_ (from 0) by ``place`` (in [0, 1]) inside each stratum, without gathering a stratum in one task."""
-    df = df.withColumn("bucket_", F.least(F.floor(F.col(place) * buckets), F.lit(buckets - 1)).cast("int"))
+def _ranked(df: DataFrame, strata: list[str], place: str, ties: list[str], rows: Column) -> DataFrame:
+    """Add rank_ (from 0) by ``place`` (in [0, 1]) inside each stratum of so many ``rows``, without gathering one in a task."""
+    buckets = F.floor(rows / BUCKET_ROWS) + 1
+    df = df.withColumn("bucket_", F.least(F.floor(F.col(place) * buckets), buckets - 1))
     counts = df.groupBy(*strata, "bucket_").agg(F.count("*").alias("n_"))
     before = Window.partitionBy(*strata) if strata else Window.partitionBy(F.lit(0))
     offsets = counts.withColumn("before_", F.coalesce(F.sum("n_").over(before.orderBy("bucket_").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
@@ -54,13 +55,12 @@ def shard(documents: DataFrame, shards: int = SHARDS) -> DataFrame:
     )
     rows = checkpointed(rows.withColumn("place_", _uniform(F.col("doc_id"), F.col("text_crc32"))))
     total = rows.count()
-    buckets = 1 + total // BUCKET_ROWS
     ties = ["doc_id", "text_crc32", "size"]
     sizes = rows.groupBy("source_").agg(F.count("*").alias("of_source_"))
-    ranked = _ranked(rows, ["source_"], "place_", ties, buckets).join(sizes, "source_")
+    ranked = _ranked(rows.join(sizes, "source_"), ["source_"], "place_", ties, F.col("of_source_"))
     phase = _uniform(F.col("source_"))
     spread = checkpointed(ranked.withColumn("share_", (F.col("rank_") + phase) / F.col("of_source_")).drop("rank_", "of_source_"))
-    last = _ranked(spread, [], "share_", ["place_", "source_", *ties], buckets)
+    last = _ranked(spread, [], "share_", ["place_", "source_", *ties], F.lit(total))
     place, per = F.col("rank_").cast("long"), f"{max(total, 1)}L"
     shard_no = F.expr(f"(rank_ * {shards}L) div {per}")
     start = F.expr(f"(({per} * shard_) + {shards - 1}L) div {shards}L")
