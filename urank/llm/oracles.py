@@ -1,5 +1,61 @@
 """DuckDB SQL for the corpus queries that SQL can express."""
 
-from urank.llm import chat
+from urank.llm import chat, decontaminate, quality_rules
 
-ORACLES: dict[str, str] = {"op6_chat_collapse": chat.ORACLE}
+_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+_WORDS = rf"regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_LOWER}'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+
+DECONTAMINATION = f"""
+with dw as (select doc_id, {_WORDS} as w from documents),
+iw as (select item_id, {_WORDS} as w from benchmark),
+at_item as (select item_id, w, least({decontaminate.WINDOW}, len(w)) as s, unnest(range(1, len(w) - least({decontaminate.WINDOW}, len(w)) + 2)) as p from iw where len(w) > 0),
+win as (select distinct item_id, s, array_to_string(w[p:p + s - 1], ' ') as k from at_item),
+sizes as (select distinct s from win),
+at_doc as (select doc_id, w, s, unnest(range(1, len(w) - s + 2)) as p from dw, sizes where len(w) >= s),
+hits as (select d.doc_id, d.p, d.s, win.item_id from at_doc d join win on d.s = win.s and array_to_string(d.w[d.p:d.p + d.s - 1], ' ') = win.k),
+covered as (select doc_id, count(distinct q) as n from (select doc_id, unnest(range(p, p + s)) as q from hits) group by doc_id),
+found as (select doc_id, count(*) as n, string_agg(i, ',' order by i) as ids from (select distinct doc_id, item_id::varchar as i from hits) group by doc_id)
+select dw.doc_id, len(w)::bigint as n_words, coalesce(covered.n, 0)::bigint as n_hit, coalesce(found.n, 0)::bigint as n_items,
+       sha256(coalesce(ids, '')) as items_sha256, coalesce(covered.n, 0) > 0 as contaminated
+from dw left join covered on dw.doc_id = covered.doc_id left join found on dw.doc_id = found.doc_id
+"""
+
+
+def _quality_rules() -> str:
+    r = quality_rules
+    space = r"\x20\x09-\x0D"
+    one = [c.removesuffix("+").replace("'", "''") for c in r.CLASSES]
+    counts = [f"len(regexp_extract_all(t, '{c}'))" for c in one]
+    rest = f"length(t) - ({' + '.join(counts)})"
+    lists = " ".join(f"when '{k}' then [{', '.join(repr(w) for w in ws)}]" for k, ws in r.COMMON_WORDS.items())
+    js = "sqrt(sum((case when p > 0 then p * log2(p / ((p + q) / 2)) else 0 end + case when q > 0 then q * log2(q / ((p + q) / 2)) else 0 end) / 2))"
+    return f"""
+with d as (select doc_id, coalesce(text, '') as t, coalesce(lang, '') as lang from documents),
+b as (select *, regexp_extract_all(t, '[^{space}]+') as w, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^{space}]')) as lines,
+             [{', '.join(counts)}, {rest}] as c, case lang {lists} else []::varchar[] end as common from d),
+wins as (select doc_id, p, array_to_string(w[p:p + {r.REPEAT_WINDOW - 1}], ' ') as k from (select doc_id, w, unnest(range(1, len(w) - {r.REPEAT_WINDOW - 2})) as p from b where len(w) >= {r.REPEAT_WINDOW})),
+again as (select doc_id, p from (select *, count(*) over (partition by doc_id, k) as n from wins) where n > 1),
+repeated as (select doc_id, count(distinct q) as n from (select doc_id, unnest(range(p, p + {r.REPEAT_WINDOW})) as q from again) group by doc_id),
+each_word as (select doc_id, lang, x from (select doc_id, lang, unnest(w) as x, common from b) where list_contains(common, x)),
+known as (select doc_id, lang, x as bin, count(*)::double as n from each_word group by all),
+word_bins as (select * from known union all
+  select b.doc_id, b.lang, '*', len(b.w) - coalesce(s.n, 0) from b left join (select doc_id, sum(n) as n from known group by 1) s on b.doc_id = s.doc_id),
+class_bins as (select doc_id, lang, generate_subscripts(c, 1)::varchar as bin, unnest(c)::double as n from b),
+bins as (select 'w' as kind, * from word_bins union all select 'c', * from class_bins),
+ref as (select kind, lang, bin, sum(n) as n, sum(sum(n)) over (partition by kind, lang) as total from bins group by kind, lang, bin),
+own as (select kind, doc_id, lang, bin, n, sum(n) over (partition by kind, doc_id) as total from bins),
+docs as (select distinct kind, doc_id, lang, total from own where total > 0),
+pair as (select docs.kind, docs.doc_id, coalesce(own.n, 0) / docs.total as p, ref.n / ref.total as q
+  from docs join ref on ref.kind = docs.kind and ref.lang = docs.lang and ref.total > 0 left join own on own.kind = docs.kind and own.doc_id = docs.doc_id and own.bin = ref.bin),
+js as (select kind, doc_id, {js} as dist from pair group by kind, doc_id),
+base as (select b.doc_id, b.lang, length(t) as n_chars, len(w)::bigint as n_words, (length(t) - c[2])::bigint as word_chars, c[{r.SYMBOLS + 1}]::bigint as n_symbols,
+  (len(lines) - len(list_distinct(lines)))::bigint as n_dup_lines, coalesce(repeated.n, 0)::bigint as n_repeat_words from b left join repeated on b.doc_id = repeated.doc_id),
+told as (select *, n_words < {r.MIN_WORDS} or 100 * n_repeat_words > {r.MAX_REPEAT_PERCENT} * n_words as base_failed from base)
+select told.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  not base_failed and not (coalesce((select max(total) from ref where ref.kind = 'c' and ref.lang = told.lang), 0) >= {r.GUARD_REFERENCE}
+    and (n_chars >= {r.GUARD_CHARS} and coalesce(jc.dist, 0) > {r.MAX_CLASS_DISTANCE}::double or n_words >= {r.GUARD_WORDS} and coalesce(jw.dist, 0) > {r.MAX_WORD_DISTANCE}::double)) as kept
+from told left join js jc on jc.kind = 'c' and jc.doc_id = told.doc_id left join js jw on jw.kind = 'w' and jw.doc_id = told.doc_id
+"""
+
+
+ORACLES: dict[str, str] = {"op3_decontamination": DECONTAMINATION, "op4_quality_rules": _quality_rules(), "op6_chat_collapse": chat.ORACLE}
