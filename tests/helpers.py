@@ -7,6 +7,11 @@ import math
 import random
 
 
+def dist(a: list[float], b: list[float]) -> float:
+    """Distance by the same operations as in the engine, so that ties are the same."""
+    return math.sqrt(sum((x - y) * (x - y) for x, y in zip(a, b, strict=True)))
+
+
 def objects(spark, spec: dict[int, list[tuple[int, list[float]]]]):
     """Instances from {object: [(weight, coordinates), ...]}."""
     rows = []
@@ -42,8 +47,8 @@ def reference_ranks(spec: dict, q: list[float]) -> dict[int, list[tuple[float, i
     for o, inst in spec.items():
         out[o] = []
         for w, c in inst:
-            d = math.dist(c, q)
-            out[o].append((sum(v / sum(x for x, _ in other) for p, other in spec.items() if p != o for v, e in other if math.dist(e, q) < d), w))
+            d = dist(c, q)
+            out[o].append((sum(v / sum(x for x, _ in other) for p, other in spec.items() if p != o for v, e in other if dist(e, q) < d), w))
     return out
 
 
@@ -54,7 +59,7 @@ def reference_by_worlds(spec: dict, q: list[float]) -> tuple[dict, dict]:
     chance: dict = {}
     for picks in itertools.product(*(range(len(spec[o])) for o in ids)):
         prob = math.prod(spec[o][i][0] / sum(w for w, _ in spec[o]) for o, i in zip(ids, picks, strict=True))
-        at = {o: math.dist(spec[o][i][1], q) for o, i in zip(ids, picks, strict=True)}
+        at = {o: dist(spec[o][i][1], q) for o, i in zip(ids, picks, strict=True)}
         for o, i in zip(ids, picks, strict=True):
             mass[o, i] = mass.get((o, i), 0) + prob * sum(at[p] < at[o] for p in ids if p != o)
             chance[o, i] = chance.get((o, i), 0) + prob

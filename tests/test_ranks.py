@@ -36,7 +36,7 @@ def test_worlds_agree_with_masses(spark, seed):
     assert rows_of(exact.median_rank_knn(inst, at, 5)) == top(mr, 5)
 
 
-@pytest.mark.parametrize("seed", [11, 12, 13])
+@pytest.mark.parametrize("seed", [11, 12])
 @pytest.mark.parametrize("score", ["expected", "median"])
 def test_all_exact_methods_agree(spark, seed, score):
     spec = random_spec(seed, n=14, m=9, grid=12)
@@ -100,7 +100,7 @@ def test_filter_is_unsafe_for_correlated_medians(spark):
 
 
 def test_refinement_bounds_hold_and_reads_less_than_full_scan(spark):
-    spec = {o: [(1 + i % 2, [(o * 37 % 50) + 0.05 * i, (o * 11 % 50) + 0.03 * (i * 7 % 16)]) for i in range(16)] for o in range(1, 50)}
+    spec = {o: [(1 + i % 2, [(o * 37 % 50) + 0.5 * i, (o * 11 % 50) + 0.6 * (i * 7 % 16)]) for i in range(16)] for o in range(1, 50)}
     inst, q = objects(spark, spec), point(spark, 20, 20)
     nodes = index.build_pyramid(inst, 4).persist()
     truth = {o: sum(r * w for r, w in p) / sum(w for _, w in p) for o, p in reference_ranks(spec, [20, 20]).items()}

@@ -88,6 +88,8 @@ def refine(nodes: DataFrame, query_nodes: DataFrame, k: int, score: str = "expec
     extent = query_nodes.groupBy("query_id").agg(*per).select("query_id", F.array(*(f"lo{i}" for i in range(dim))).alias("q_lo"), F.array(*(f"hi{i}" for i in range(dim))).alias("q_hi"))
     kept = materialised(prune.region_filter(roots, extent, k, metric))
     bounds = kept.select("query_id", "object_id", F.when(F.col("is_candidate"), F.lit("open")).otherwise(F.lit("out")).alias("status"))
+    if log is not None:  # queries that the filter alone settles are in the log too
+        log.rounds.append(bounds.groupBy("query_id").agg(F.sum((F.col("status") == "open").cast("long")).alias("active")).select("query_id", F.lit(0).alias("round"), F.lit(0).alias("level"), "active", F.lit(0).cast("long").alias("probed")))
     state = roots.join(kept.select("query_id", "object_id"), "object_id").select("query_id", "object_id", "node_id", "level", "mbr_lo", "mbr_hi", "w", "w_total", "n_inst")
     state = state.join(query_nodes.where("level = 0").drop("level"), "query_id")
     for depth in range(max(last, q_last) + 1):
@@ -113,7 +115,7 @@ def refine(nodes: DataFrame, query_nodes: DataFrame, k: int, score: str = "expec
         if log is not None:
             counted = told.where(can_split).groupBy("query_id").agg(F.count_distinct("object_id", "node_id").alias("probed"))
             alive = still.groupBy("query_id").agg(F.count("*").alias("active"))
-            log.rounds.append(alive.join(counted, "query_id", "left").select("query_id", F.lit(depth).alias("round"), F.lit(depth + 1).alias("level"), "active", F.coalesce("probed", F.lit(0)).alias("probed")))
+            log.rounds.append(alive.join(counted, "query_id", "left").select("query_id", F.lit(depth + 1).alias("round"), F.lit(depth + 1).alias("level"), "active", F.coalesce("probed", F.lit(0)).alias("probed")))
         stay = told.where(~can_split).drop("hit")
         children = nodes.where(F.col("level") == depth + 1).select("object_id", F.col("parent_id").alias("up_"), "node_id", "level", "mbr_lo", "mbr_hi", "w", "w_total", "n_inst")
         kin = told.where(can_split).select(F.col("node_id").alias("up_"), *(c for c in told.columns if c not in ("node_id", "level", "mbr_lo", "mbr_hi", "w", "w_total", "n_inst", "hit", "d_lo", "d_hi")))
