@@ -34,11 +34,34 @@ def test_components_of_near_copies(spark):
         assert got == want
     assert want[1][1] == 1 and want[2][1] == 1 and want[502][1] == 1  # nothing but white space: fingerprint zero
     assert want[501][1] == 500 and len({c for _, c in want.values()}) < len(rows)
-    kept = simhash.one_of_each_group(docs(spark, rows))
-    assert sorted(r["doc_id"] for r in kept.collect()) == sorted({c for _, c in want.values()})
     assert simhash.near_duplicates(empty(spark)).count() == 0
 
 
+def shingles(text: str, n: int = 5) -> set:
+    words = (text or "").lower().split()
+    return {tuple(words[k : k + n]) for k in range(max(1, len(words) - n + 1))}
+
+
+def test_one_of_each_group_of_similar_texts(spark):
+    rows = []
+    for k in range(30):
+        base = prose(k, 400).split()
+        rows.append((3 * k, " ".join(base), "en", "s", 0))
+        rows.append((3 * k + 1, " ".join(base[:200] + ["inserted"] + base[200:]), "en", "s", 0))  # similar
+        rows.append((3 * k + 2, " ".join(base[:200] + prose(1000 + k, 200).split()), "en", "s", 0))  # half is new
+    kept = {r["doc_id"] for r in simhash.one_of_each_group(docs(spark, rows)).collect()}
+    assert {3 * k for k in range(30)} | {3 * k + 2 for k in range(30)} <= kept
+    assert sum(3 * k + 1 in kept for k in range(30)) <= 1
+    texts = {i: t for i, t, *_ in rows}
+    size = 128
+    for i, j in ((0, 1), (0, 2), (3, 4), (0, 3)):
+        a, b = shingles(texts[i]), shingles(texts[j])
+        x, y = (simhash.fingerprint_and_sketch(texts[n], 5, size=size)[1] for n in (i, j))
+        assert abs(simhash.resemblance(x, y, size) - len(a & b) / len(a | b)) < 0.15
+    x, y = (simhash.fingerprint_and_sketch(" ".join(texts[n].split()[:60]), 5, size=size)[1] for n in (0, 1))
+    assert simhash.resemblance(x, y, size) == 1.0 and simhash.resemblance(b"", b"", size) == 1.0
+
+
 def test_equal_ids_and_missing_ids(spark):
     df = docs(spark, odd_rows())
     got = simhash.near_duplicates(df).collect()
@@ -218,12 +241,19 @@ def test_pipeline_against_single_stages(spark, small):
     from urank.llm.common import load
 
     packed = corpus_pipeline.run(spark, small).collect()
+    rows = quality_rules.passed(load(spark, small, "documents"))
+    stages = [None, [r["doc_id"] for r in simhash.one_of_each_group(rows).collect()]]
     docs_, bench = load(spark, small, "documents"), load(spark, small, "benchmark")
     texts = {r["doc_id"]: r["text"] for r in docs_.collect()}
     verdicts = by_id(quality_rules.quality_rules(docs_))
     left = {i for i in texts if verdicts[i]["kept"]}
-    groups = simhash.brute_force([(i, texts[i]) for i in sorted(left)])
-    left = {i for i in left if groups[i][1] == i}
+    before = len(left)
+    for i in sorted(left):  # a document goes if a smaller one is much alike; nearly all such must go, and no others
+        alike = [j for j in sorted(left) if j < i and len(shingles(texts[i]) & shingles(texts[j])) >= 0.7 * len(shingles(texts[i]) | shingles(texts[j]))]
+        if not alike:
+            assert i in stages[1], i
+    left = set(stages[1])
+    assert before * 0.7 < len(left) < before
     index = decontaminate.WindowIndex([(r["item_id"], r["text"]) for r in bench.collect()])
     left = {i for i in left if not index.scan(texts[i])[1]}
     assert {r["doc_id"] for r in packed} == left

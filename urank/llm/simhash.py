@@ -16,6 +16,7 @@ group.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import reduce
 
 import numpy as np
@@ -33,10 +34,9 @@ DISTANCE = 2
 PIECE_WORDS_BYTES = 4 << 20
 
 
-def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> int:
-    """The signed 64-bit fingerprint of a text."""
-    data, at, tail = utf8(text).lower(), 0, []
-    counts, n = np.zeros(64, dtype=np.int64), 0
+def _digests(text: str | None, shingle: int, seed: int) -> Iterator[bytes]:
+    """The 8-byte hashes of a text's shingles, some megabytes of text at a time."""
+    data, at, tail, any_run = utf8(text).lower(), 0, [], False
     digest = xxhash.xxh64_digest
     while at < len(data):
         end = len(data)
@@ -49,14 +49,35 @@ def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> i
         if len(words) < shingle:
             tail = words
             continue
-        tail = words[len(words) - shingle + 1 :]
+        tail, any_run = words[len(words) - shingle + 1 :], True
         runs = map(b" ".join, zip(*(words[k:] for k in range(shingle)), strict=False))
-        counts_of, m = _bits(b"".join([digest(run, seed) for run in runs]))
+        yield b"".join([digest(run, seed) for run in runs])
+    if not any_run and tail:  # never as long as a shingle
+        yield digest(b" ".join(tail), seed)
+
+
+def fingerprint_and_sketch(text: str | None, shingle: int = SHINGLE, seed: int = SEED, size: int = 0) -> tuple[int, bytes]:
+    """The signed 64-bit fingerprint of a text, and the ``size`` smallest distinct hashes of its shingles."""
+    counts, n, low = np.zeros(64, dtype=np.int64), 0, np.zeros(0, dtype=">u8")
+    for made in _digests(text, shingle, seed):
+        counts_of, m = _bits(made)
         counts += counts_of
         n += m
-    if not n and tail:  # never as long as a shingle
-        counts, n = _bits(digest(b" ".join(tail), seed))
-    return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big", signed=True)
+        if size:
+            low = np.unique(np.concatenate([low, np.frombuffer(made, dtype=">u8")]))[:size]
+    return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big", signed=True), low.tobytes()
+
+
+def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> int:
+    """The signed 64-bit fingerprint of a text."""
+    return fingerprint_and_sketch(text, shingle, seed)[0]
+
+
+def resemblance(a: bytes, b: bytes, size: int) -> float:
+    """Share of common shingles of two texts, from their sketches: exact if both have at most ``size`` shingles."""
+    x, y = np.frombuffer(a, dtype=">u8"), np.frombuffer(b, dtype=">u8")
+    union = np.union1d(x, y)[:size]
+    return float(np.isin(union, np.intersect1d(x, y)).mean()) if len(union) else 1.0
 
 
 def _bits(digests: bytes) -> tuple[np.ndarray, int]:
@@ -92,23 +113,66 @@ def links(distinct_fps: DataFrame, segments: int = 4) -> DataFrame:
     return found.where(F.bit_count(F.col("fp").bitwiseXOR(F.col("low"))) <= DISTANCE).select(F.col("low").alias("a"), F.col("fp").alias("b")).distinct()
 
 
-def near_duplicates(documents: DataFrame, segments: int = 4) -> DataFrame:
-    """Per document: doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable)."""
-    by_doc = checkpointed(fingerprints(documents))
-    lowest = by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"))
-    roots = components(links(lowest.select("fp"), segments)).toDF("fp", "root")
+def wide_links(distinct_fps: DataFrame, distance: int) -> DataFrame:
+    """Links (a, b) among distinct fingerprints at up to ``distance`` (at most five) bits.
+
+    Of two halves of 32 bits one differs in two bits at most, so both sides meet at a key half-way in that half.  Within a
+    key each member is compared with the smallest and with the one before it, never with all.
+    """
+    halves = [F.shiftrightunsigned("fp", 32), F.col("fp").bitwiseAND(F.lit(0xFFFFFFFF))]
+    keys = [F.array(*(F.struct(F.lit(n).alias("half"), half.bitwiseXOR(F.lit(mask)).alias("value")) for mask in (0, *(1 << b for b in range(32))))) for n, half in enumerate(halves)]
+    keyed = distinct_fps.select("fp", F.explode(F.concat(*keys)).alias("key"))
+    bucket = Window.partitionBy("key")
+    near = keyed.select("fp", F.min("fp").over(bucket).alias("low"), F.lag("fp").over(bucket.orderBy("fp")).alias("before"))
+    pairs = near.where("low <> fp").select("fp", F.explode(F.array("low", "before")).alias("a")).where(F.bit_count(F.col("fp").bitwiseXOR(F.col("a"))) <= distance)
+    return pairs.select("a", F.col("fp").alias("b")).distinct()
+
+
+def _labelled(by_doc: DataFrame, lowest: DataFrame, found: DataFrame) -> DataFrame:
+    """Fingerprint and component of every document, from links among fingerprints."""
+    roots = components(found).toDF("fp", "root")
     labelled = lowest.join(roots, "fp", "left").select("fp", "low_id", F.coalesce("root", "fp").alias("root"))
     per_root = labelled.groupBy("root").agg(F.min("low_id").alias("component_id"))
     of_fp = labelled.join(per_root, "root").select("fp", "component_id")
     return by_doc.join(of_fp, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def near_duplicates(documents: DataFrame, segments: int = 4) -> DataFrame:
+    """Per document: doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable)."""
+    by_doc = checkpointed(fingerprints(documents))
+    lowest = by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"))
+    return _labelled(by_doc, lowest, links(lowest.select("fp"), segments))
+
+
+def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0.8, distance: int = 5, size: int = 128) -> DataFrame:
+    """The same columns for documents of which at least ``similarity`` of the shingles are alike.
+
+    Candidates are fingerprints within ``distance`` bits: all within two bits and, in wider range, those that meet the
+    smallest or the next member of a shared key.  A candidate pair is a link if its sketches' resemblance is high enough.
+    """
+
+    def make():
+        return lambda ids, texts: [(i, *fingerprint_and_sketch(t, shingle, SEED, size)) for i, t in zip(ids, texts, strict=True)]
+
+    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", fp="long", sketch="binary"), make))
+    lowest = checkpointed(by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"), F.max("sketch").alias("sketch")))
+    fps = lowest.select("fp")
+    pairs = links(fps).union(wide_links(fps, distance)).distinct()
+    both = pairs.join(lowest.select(F.col("fp").alias("a"), F.col("sketch").alias("sa")), "a").join(lowest.select(F.col("fp").alias("b"), F.col("sketch").alias("sb")), "b")
+
+    def verify():
+        return lambda xs, ys, sx, sy: [(x, y) for x, y, p, q in zip(xs, ys, sx, sy, strict=True) if resemblance(p, q, size) >= similarity]
+
+    found = checkpointed(map_rows(both.select("a", "b", "sa", "sb"), fields(a="long", b="long"), verify))
+    return _labelled(by_doc.select("doc_id", "fp"), lowest.select("fp", "low_id"), found)
+
+
 def one_of_each_group(documents: DataFrame) -> DataFrame:
-    """The documents, with their own columns, whose doc_id is the smallest of its group.
+    """The documents, with their own columns, whose doc_id is the smallest of its group of similar texts.
 
     Of rows with an equal doc_id one stays.  A row without a doc_id can't be told from others and stays.
     """
-    groups = near_duplicates(documents)
+    groups = checkpointed(similar_groups(documents))
     drop = groups.where("doc_id <> component_id").select("doc_id").distinct()
     kept = documents.join(drop, "doc_id", "left_anti").select(*documents.columns)
     if groups.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
