@@ -56,9 +56,9 @@ def test_one_of_each_group_of_similar_texts(spark):
     size = 128
     for i, j in ((0, 1), (0, 2), (3, 4), (0, 3)):
         a, b = shingles(texts[i]), shingles(texts[j])
-        x, y = (simhash.fingerprint_and_sketch(texts[n], 5, size=size)[1] for n in (i, j))
+        x, y = (simhash.sketch(texts[n], 5, size) for n in (i, j))
         assert abs(simhash.resemblance(x, y, size) - len(a & b) / len(a | b)) < 0.15
-    x, y = (simhash.fingerprint_and_sketch(" ".join(texts[n].split()[:60]), 5, size=size)[1] for n in (0, 1))
+    x, y = (simhash.sketch(" ".join(texts[n].split()[:60]), 5, size) for n in (0, 1))
     assert simhash.resemblance(x, y, size) == 1.0 and simhash.resemblance(b"", b"", size) == 1.0
 
 

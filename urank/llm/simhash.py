@@ -56,21 +56,22 @@ def _digests(text: str | None, shingle: int, seed: int) -> Iterator[bytes]:
         yield digest(b" ".join(tail), seed)
 
 
-def fingerprint_and_sketch(text: str | None, shingle: int = SHINGLE, seed: int = SEED, size: int = 0) -> tuple[int, bytes]:
-    """The signed 64-bit fingerprint of a text, and the ``size`` smallest distinct hashes of its shingles."""
-    counts, n, low = np.zeros(64, dtype=np.int64), 0, np.zeros(0, dtype=">u8")
+def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> int:
+    """The signed 64-bit fingerprint of a text."""
+    counts, n = np.zeros(64, dtype=np.int64), 0
     for made in _digests(text, shingle, seed):
         counts_of, m = _bits(made)
         counts += counts_of
         n += m
-        if size:
-            low = np.unique(np.concatenate([low, np.frombuffer(made, dtype=">u8")]))[:size]
-    return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big", signed=True), low.tobytes()
+    return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big", signed=True)
 
 
-def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> int:
-    """The signed 64-bit fingerprint of a text."""
-    return fingerprint_and_sketch(text, shingle, seed)[0]
+def sketch(text: str | None, shingle: int = 5, size: int = 128, seed: int = SEED) -> bytes:
+    """The ``size`` smallest distinct hashes of a text's shingles."""
+    low = np.zeros(0, dtype=">u8")
+    for made in _digests(text, shingle, seed):
+        low = np.unique(np.concatenate([low, np.frombuffer(made, dtype=">u8")]))[:size]
+    return low.tobytes()
 
 
 def resemblance(a: bytes, b: bytes, size: int) -> float:
@@ -144,15 +145,18 @@ def near_duplicates(documents: DataFrame, segments: int = 4) -> DataFrame:
     return _labelled(by_doc, lowest, links(lowest.select("fp"), segments))
 
 
-def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0.8, distance: int = 5, size: int = 128) -> DataFrame:
+def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0.8, distance: int = 5, size: int = 128, finder: int = 2) -> DataFrame:
     """The same columns for documents of which at least ``similarity`` of the shingles are alike.
 
+    Fingerprints for the search come from shingles of ``finder`` words: an edit touches fewer of those, so that similar
+    texts stay within fewer bits.
+
     Candidates are fingerprints within ``distance`` bits: all within two bits and, in wider range, those that meet the
     smallest or the next member of a shared key.  A candidate pair is a link if its sketches' resemblance is high enough.
     """
 
     def make():
-        return lambda ids, texts: [(i, *fingerprint_and_sketch(t, shingle, SEED, size)) for i, t in zip(ids, texts, strict=True)]
+        return lambda ids, texts: [(i, fingerprint(t, finder), sketch(t, shingle, size)) for i, t in zip(ids, texts, strict=True)]
 
     by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", fp="long", sketch="binary"), make))
     lowest = checkpointed(by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"), F.max("sketch").alias("sketch")))
