@@ -115,6 +115,12 @@ def _(spark, d):
     return exact.median_rank_knn(fixtures.compact(spark, d), datagen.query_points(spark, 24, 2), K)
 
 
+@query("er_knn_refined_multi_query", f"with {o.compact()}, {o.MULTI}, {o.PLACED_MULTI}, {o.RANKED}, {o.EXPECTED} {o.top(K, True)}")
+def _(spark, d):
+    rows = fixtures.compact(spark, d)
+    return refine.refine_knn(materialised(index.build_pyramid(rows, 8)), datagen.query_points(spark, 24, 2), rows, K)
+
+
 @query("er_knn_part_lines", o.knn(o.lines("l_partkey"), o.placed(*Q0)))
 def _(spark, d):
     return answer(exact.expected_rank_knn(fixtures.lines_by(spark, d, "l_partkey"), one(spark, *Q0), K))
