@@ -11,9 +11,10 @@ from urank.llm.common import checkpointed
 def components(links: DataFrame) -> DataFrame:
     """From links (a, b) between long ids: (node, root), the root being one id per component.
 
-    Each round gives every node its smallest neighbour (or itself) as parent and replaces all ends of links by their
-    parents; links inside a parent vanish.  A node's root is the composition of its parents.  The number of links never
-    grows, and rounds end when no link is left: about the logarithm of the longest chain.  Null ends and self-links
+    Each round gives every node its smallest neighbour (or itself) as parent, follows parents to their ends and replaces
+    all ends of links by those; links inside one vanish.  A node's root is the composition of the rounds.  Only local
+    minima are left after a round, at most half of the nodes that still had links, so rounds grow with the logarithm of
+    the nodes, and jumps within a round with that of the longest descending path.  Null ends and self-links
     carry no information and are dropped, yet a self-linked node is still returned.  No task holds a component: the
     parent is an aggregate with partial sums, and the joins are equi-joins that skew handling can split.
     """
@@ -24,9 +25,13 @@ def components(links: DataFrame) -> DataFrame:
     while not live.isEmpty():
         both = live.union(live.select("b", "a"))
         parents = both.groupBy("a").agg(F.min("b").alias("low")).select(F.col("a").alias("root"), F.least("a", "low").alias("parent"))
-        # one jump along the new parents shortens chains
-        onward = parents.select(F.col("root").alias("parent"), F.col("parent").alias("next"))
-        parents = checkpointed(parents.join(onward, "parent").select("root", F.col("next").alias("parent")))
+        # follow parents to the end, twice as far each time: a sorted chain folds up in one round
+        while True:
+            onward = parents.select(F.col("root").alias("parent"), F.col("parent").alias("next"))
+            jumped = checkpointed(parents.join(onward, "parent").select("root", "parent", "next"))
+            parents = jumped.select("root", F.col("next").alias("parent"))
+            if jumped.where("next <> parent").isEmpty():
+                break
         roots = checkpointed(roots.join(parents, "root", "left").select("node", F.coalesce("parent", "root").alias("root")))
         left, right = parents.toDF("a", "pa"), parents.toDF("b", "pb")
         moved = live.join(left, "a").select("b", "pa").join(right, "b").where("pa <> pb")
