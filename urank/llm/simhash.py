@@ -142,7 +142,7 @@ def near_duplicates(documents: DataFrame, segments: int = 4) -> DataFrame:
     """Per document: doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable)."""
     by_doc = checkpointed(fingerprints(documents))
     lowest = by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"))
-    return _labelled(by_doc, lowest, links(lowest.select("fp"), segments))
+    return _labelled(by_doc, lowest, checkpointed(links(lowest.select("fp"), segments)))
 
 
 def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0.8, distance: int = 5, size: int = 128, finder: int = 2) -> DataFrame:
