@@ -114,19 +114,20 @@ def links(distinct_fps: DataFrame, segments: int = 4) -> DataFrame:
     return found.where(F.bit_count(F.col("fp").bitwiseXOR(F.col("low"))) <= DISTANCE).select(F.col("low").alias("a"), F.col("fp").alias("b")).distinct()
 
 
-def wide_links(distinct_fps: DataFrame, distance: int) -> DataFrame:
-    """Links (a, b) among distinct fingerprints at up to ``distance`` (at most five) bits.
+def wide_links(rows: DataFrame, distance: int) -> DataFrame:
+    """Links (a, b) among nodes (columns node, fp) whose fingerprints are at most ``distance`` (at most five) bits apart.
 
     Of two halves of 32 bits one differs in two bits at most, so both sides meet at a key half-way in that half.  Within a
     key each member is compared with the smallest and with the one before it, never with all.
     """
     halves = [F.shiftrightunsigned("fp", 32), F.col("fp").bitwiseAND(F.lit(0xFFFFFFFF))]
     keys = [F.array(*(F.struct(F.lit(n).alias("half"), half.bitwiseXOR(F.lit(mask)).alias("value")) for mask in (0, *(1 << b for b in range(32))))) for n, half in enumerate(halves)]
-    keyed = distinct_fps.select("fp", F.explode(F.concat(*keys)).alias("key"))
+    keyed = rows.select(F.struct("fp", "node").alias("own"), F.explode(F.concat(*keys)).alias("key"))
     bucket = Window.partitionBy("key")
-    near = keyed.select("fp", F.min("fp").over(bucket).alias("low"), F.lag("fp").over(bucket.orderBy("fp")).alias("before"))
-    pairs = near.where("low <> fp").select("fp", F.explode(F.array("low", "before")).alias("a")).where(F.bit_count(F.col("fp").bitwiseXOR(F.col("a"))) <= distance)
-    return pairs.select("a", F.col("fp").alias("b")).distinct()
+    near = keyed.select("own", F.min("own").over(bucket).alias("low"), F.lag("own").over(bucket.orderBy("own")).alias("before"))
+    pairs = near.where("low <> own").select("own", F.explode(F.array("low", "before")).alias("other"))
+    close = F.bit_count(F.col("own.fp").bitwiseXOR(F.col("other.fp"))) <= distance
+    return pairs.where(close & (F.col("own.node") != F.col("other.node"))).select(F.least("own.node", "other.node").alias("a"), F.greatest("own.node", "other.node").alias("b")).distinct()
 
 
 def _labelled(by_doc: DataFrame, lowest: DataFrame, found: DataFrame) -> DataFrame:
@@ -149,19 +150,20 @@ def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0
     """The same columns for documents of which at least ``similarity`` of the shingles are alike.
 
     Fingerprints for the search come from shingles of ``finder`` words: an edit touches fewer of those, so that similar
-    texts stay within fewer bits.
+    texts stay within fewer bits.  A second fingerprint with another seed gives those that miss by the first one more chance.
 
     Candidates are fingerprints within ``distance`` bits: all within two bits and, in wider range, those that meet the
     smallest or the next member of a shared key.  A candidate pair is a link if its sketches' resemblance is high enough.
     """
 
     def make():
-        return lambda ids, texts: [(i, fingerprint(t, finder), sketch(t, shingle, size)) for i, t in zip(ids, texts, strict=True)]
+        return lambda ids, texts: [(i, fingerprint(t, finder), fingerprint(t, finder, SEED + 1), sketch(t, shingle, size)) for i, t in zip(ids, texts, strict=True)]
 
-    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", fp="long", sketch="binary"), make))
-    lowest = checkpointed(by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"), F.max("sketch").alias("sketch")))
-    fps = lowest.select("fp")
-    pairs = links(fps).union(wide_links(fps, distance)).distinct()
+    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", fp="long", fp2="long", sketch="binary"), make))
+    lowest = checkpointed(by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"), F.max("fp2").alias("fp2"), F.max("sketch").alias("sketch")))
+    first = wide_links(lowest.select(F.col("fp").alias("node"), "fp"), distance)
+    second = wide_links(lowest.select(F.col("fp").alias("node"), F.col("fp2").alias("fp")), distance)
+    pairs = links(lowest.select("fp")).union(first).union(second).distinct()
     both = pairs.join(lowest.select(F.col("fp").alias("a"), F.col("sketch").alias("sa")), "a").join(lowest.select(F.col("fp").alias("b"), F.col("sketch").alias("sb")), "b")
 
     def verify():
