@@ -24,6 +24,8 @@ SHARDS = 16
 SEED = 20_240_501
 #: Rows in a bucket, on average: a source gets as many buckets as its rows ask for.
 BUCKET_ROWS = 1_000
+#: Row counts of so many sources are broadcast; those of more are joined by source.
+MAX_BROADCAST_SOURCES = 100_000
 _UNIT = float(1 << 53)
 
 
@@ -39,6 +41,8 @@ def _ranked(df: DataFrame, strata: list[str], place: str, ties: list[str], rows:
     counts = df.groupBy(*strata, "bucket_").agg(F.count("*").alias("n_"))
     before = Window.partitionBy(*strata) if strata else Window.partitionBy(F.lit(0))
     offsets = counts.withColumn("before_", F.coalesce(F.sum("n_").over(before.orderBy("bucket_").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    if strata:  # else rows may stay dealt by stratum alone, and one stratum can hold most of them
+        df = df.repartition(*strata, "bucket_")
     inside = Window.partitionBy(*strata, "bucket_").orderBy(place, *ties)
     local = df.withColumn("local_", F.row_number().over(inside) - 1)
     return local.join(offsets.drop("n_"), [*strata, "bucket_"]).withColumn("rank_", F.col("before_") + F.col("local_")).drop("bucket_", "local_", "before_")
@@ -57,6 +61,8 @@ def shard(documents: DataFrame, shards: int = SHARDS) -> DataFrame:
     total = rows.count()
     ties = ["doc_id", "text_crc32", "size"]
     sizes = rows.groupBy("source_").agg(F.count("*").alias("of_source_"))
+    if sizes.count() <= MAX_BROADCAST_SOURCES:
+        sizes = F.broadcast(sizes)
     ranked = _ranked(rows.join(sizes, "source_"), ["source_"], "place_", ties, F.col("of_source_"))
     phase = _uniform(F.col("source_"))
     spread = checkpointed(ranked.withColumn("share_", (F.col("rank_") + phase) / F.col("of_source_")).drop("rank_", "of_source_"))
