@@ -62,6 +62,46 @@ def test_one_of_each_group_of_similar_texts(spark):
     assert simhash.resemblance(x, y, size) == 1.0 and simhash.resemblance(b"", b"", size) == 1.0
 
 
+def groups_by_hand(rows, similarity: float = 0.8) -> dict:
+    """The smallest id of each document's group, every pair compared by its whole sets of five-word shingles."""
+    sets = {i: shingles(t) for i, t in rows}
+    at, group = defaultdict(list), {}
+
+    def top(i):
+        while group[i] != i:
+            i = group[i]
+        return i
+
+    for i in sorted(sets):
+        group[i] = i
+        common = Counter(j for s in sets[i] for j in at[s])
+        for j, n in common.items():
+            if n >= similarity * (len(sets[i]) + len(sets[j]) - n) - 1e-9:
+                x, y = top(i), top(j)
+                group[max(x, y)] = min(x, y)
+        for s in sets[i]:
+            at[s].append(i)
+    return {i: top(i) for i in sets}
+
+
+def versions(n: int, words: int, replaced: int, first: int = 0) -> list[tuple]:
+    """Copies of one text, each with some words replaced."""
+    base, rows = [f"w{k}" for k in range(words)], []
+    for k in range(first, first + n):
+        rnd, text = random.Random(k), list(base)
+        for p in rnd.sample(range(words), replaced):
+            text[p] = f"x{k}y{p}"
+        rows.append((k, " ".join(text), "en", "s", 0))
+    return rows
+
+
+def test_large_group_of_near_copies(spark):
+    rows = versions(600, 400, 5)
+    kept = {r["doc_id"] for r in simhash.one_of_each_group(docs(spark, rows)).collect()}
+    want = groups_by_hand([(i, t) for i, t, *_ in rows])
+    assert kept == {i for i, low in want.items() if i == low}
+
+
 def test_equal_ids_and_missing_ids(spark):
     df = docs(spark, odd_rows())
     got = simhash.near_duplicates(df).collect()

@@ -16,15 +16,17 @@ group.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from functools import reduce
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from urank.llm.common import checkpointed, fields, map_rows, pick, utf8
+from urank.llm.common import SLICE_ROWS, checkpointed, fields, map_rows, pick, utf8
 from urank.llm.components import components
 
 SHINGLE = 3
@@ -32,6 +34,8 @@ SEED = 42
 DISTANCE = 2
 #: Words that are held as separate objects at once.
 PIECE_WORDS_BYTES = 4 << 20
+#: A hash is common if so many texts of one in COMMON_PART have it as a key; at most MAX_COMMON are kept.
+COMMON_PART, COMMON_TEXTS, MAX_COMMON = 4, 8, 100_000
 
 
 def _digests(text: str | None, shingle: int, seed: int) -> Iterator[bytes]:
@@ -114,20 +118,105 @@ def links(distinct_fps: DataFrame, segments: int = 4) -> DataFrame:
     return found.where(F.bit_count(F.col("fp").bitwiseXOR(F.col("low"))) <= DISTANCE).select(F.col("low").alias("a"), F.col("fp").alias("b")).distinct()
 
 
-def wide_links(rows: DataFrame, distance: int) -> DataFrame:
-    """Links (a, b) among nodes (columns node, fp) whose fingerprints are at most ``distance`` (at most five) bits apart.
+def shingle_set(text: str | None, shingle: int = 5, seed: int = SEED) -> bytes:
+    """All distinct hashes of a text's shingles, in rising order."""
+    return np.unique(np.frombuffer(b"".join(_digests(text, shingle, seed)), dtype=">u8").astype("<u8")).tobytes()
 
-    Of two halves of 32 bits one differs in two bits at most, so both sides meet at a key half-way in that half.  Within a
-    key each member is compared with the smallest and with the one before it, never with all.
+
+def alike(a: bytes, b: bytes, similarity: float) -> bool:
+    """Whether two whole shingle sets have at least ``similarity`` of their union in common."""
+    x, y = np.frombuffer(a, dtype="<u8"), np.frombuffer(b, dtype="<u8")
+    if min(len(x), len(y)) < similarity * max(len(x), len(y)) - 1e-9:
+        return False
+    common = len(np.intersect1d(x, y, assume_unique=True))
+    return common >= similarity * (len(x) + len(y) - common) - 1e-9
+
+
+def _signed_id(data: bytes) -> int:
+    return int.from_bytes(xxhash.xxh64_digest(data, SEED), "big", signed=True)
+
+
+def prefix_keys(sets: DataFrame, similarity: float, common: np.ndarray | None = None) -> DataFrame:
+    """(key, node, n): each set's first n - ceil(similarity * n) + 1 hashes in one order that all sets share.
+
+    Two sets that have ``similarity`` of their union in common share one of these.  Hashes in ``common`` (sorted) come
+    last, so that passages of many texts are hardly ever keys.  Any choice of ``common`` finds the same pairs.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, SLICE_ROWS):
+                part = batch.slice(at, SLICE_ROWS)
+                keys, nodes, counts = [], [], []
+                for node, data in zip(part.column("node").to_pylist(), part.column("hashes"), strict=True):
+                    ordered = np.frombuffer(data.as_buffer(), dtype="<u8")
+                    n = len(ordered)
+                    if not n:
+                        continue
+                    if common is not None and len(common):
+                        near = np.minimum(np.searchsorted(common, ordered), len(common) - 1)
+                        ordered = ordered[np.argsort(common[near] == ordered, kind="stable")]
+                    first = ordered[: n - math.ceil(similarity * n - 1e-9) + 1]
+                    keys.append(first)
+                    nodes.append(np.full(len(first), node, dtype=np.int64))
+                    counts.append(np.full(len(first), n, dtype=np.int64))
+                if keys:
+                    yield pa.RecordBatch.from_arrays([np.concatenate(keys).view(np.int64), np.concatenate(nodes), np.concatenate(counts)], names=["key", "node", "n"])
+
+    return sets.select("node", "hashes").mapInArrow(run, "key long, node long, n long")
+
+
+def _common(sets: DataFrame, similarity: float) -> np.ndarray:
+    """Hashes that are keys of many texts.  A part of the texts is enough: this changes the cost of the search, not its result."""
+    seen = prefix_keys(sets.where(F.pmod("node", F.lit(COMMON_PART)) == 0), similarity)
+    often = seen.groupBy("key").count().where(F.col("count") >= COMMON_TEXTS).orderBy(F.desc("count"), "key").limit(MAX_COMMON).collect()
+    return np.sort(np.array([r["key"] for r in often], dtype=np.int64).view(np.uint64))
+
+
+def set_links(by_doc: DataFrame, similarity: float) -> DataFrame:
+    """Links (a, b) among nodes (columns node, hashes) that connect the same nodes as all pairs of the wanted similarity.
+
+    Candidates are the pairs that share a prefix key; each is verified on the whole sets.  A large group is not expanded:
+    first each member of a key meets the smallest, then one that differs from key to key, and last come all pairs of a key
+    whose ends are not connected yet.  Only pairs whose link would change nothing are never looked at.
     """
-    halves = [F.shiftrightunsigned("fp", 32), F.col("fp").bitwiseAND(F.lit(0xFFFFFFFF))]
-    keys = [F.array(*(F.struct(F.lit(n).alias("half"), half.bitwiseXOR(F.lit(mask)).alias("value")) for mask in (0, *(1 << b for b in range(32))))) for n, half in enumerate(halves)]
-    keyed = rows.select(F.struct("fp", "node").alias("own"), F.explode(F.concat(*keys)).alias("key"))
+    keyed = prefix_keys(by_doc, similarity, _common(by_doc, similarity)).groupBy("key", "node").agg(F.max("n").alias("n"))
+    keyed = keyed.withColumn("m", F.count("*").over(Window.partitionBy("key"))).where("m > 1").drop("m")
+    keyed = checkpointed(keyed)
+    sets = checkpointed(by_doc.join(keyed.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("hashes").alias("hashes")))
+
+    def verify():
+        return lambda xs, ys, sx, sy: [(x, y) for x, y, p, q in zip(xs, ys, sx, sy, strict=True) if alike(p, q, similarity)]
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        near = pairs.where((F.col("o.node") != F.col("n_.node")) & (F.least("o.n", "n_.n") >= similarity * F.greatest("o.n", "n_.n") - 1e-9))
+        pairs = checkpointed(near.select(F.least("o.node", "n_.node").alias("a"), F.greatest("o.node", "n_.node").alias("b")).distinct())
+        both = pairs.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
+        return checkpointed(map_rows(both.select("a", "b", "sa", "sb"), fields(a="long", b="long"), verify))
+
+    own = F.struct("node", "n")
     bucket = Window.partitionBy("key")
-    near = keyed.select("own", F.min("own").over(bucket).alias("low"), F.lag("own").over(bucket.orderBy("own")).alias("before"))
-    pairs = near.where("low <> own").select("own", F.explode(F.array("low", "before")).alias("other"))
-    close = F.bit_count(F.col("own.fp").bitwiseXOR(F.col("other.fp"))) <= distance
-    return pairs.where(close & (F.col("own.node") != F.col("other.node"))).select(F.least("own.node", "other.node").alias("a"), F.greatest("own.node", "other.node").alias("b")).distinct()
+    found = verified(keyed.select(own.alias("o"), F.min(own).over(bucket).alias("n_")))
+    placed = _placed(keyed, found)
+    varied = F.min_by(F.struct("node", "n", "label"), F.xxhash64("node", "key")).over(bucket)
+    near = placed.select(F.struct("node", "n", "label").alias("o"), varied.alias("n_")).where("o.label <> n_.label")
+    found = checkpointed(found.union(verified(near)))
+    placed = _placed(keyed, found)
+    # of two members that are not connected one at least is outside the key's main group
+    main = placed.groupBy("key").agg(F.max(F.struct("size", "label")).alias("main"))
+    odd = placed.join(main, "key").where("label <> main.label").select("key", F.struct("node", "n").alias("o"), "label")
+    rest = odd.join(placed.select("key", F.struct("node", "n").alias("n_"), F.col("label").alias("other")), "key").where("label <> other")
+    return found.union(verified(rest))
+
+
+def _placed(keyed: DataFrame, found: DataFrame) -> DataFrame:
+    """The keyed nodes with their label and its size so far, of those keys whose members are not all connected."""
+    roots = components(found).toDF("node", "label")
+    sized = roots.join(roots.groupBy("label").agg(F.count("*").alias("size")), "label")
+    own = keyed.join(sized, "node", "left").select("key", "node", "n", F.coalesce("label", "node").alias("label"), F.coalesce("size", F.lit(1)).alias("size"))
+    bucket = Window.partitionBy("key")
+    mixed = own.withColumn("low", F.min("label").over(bucket)).withColumn("high", F.max("label").over(bucket)).where("low <> high")
+    return checkpointed(mixed.drop("low", "high"))
 
 
 def _labelled(by_doc: DataFrame, lowest: DataFrame, found: DataFrame) -> DataFrame:
@@ -146,31 +235,26 @@ def near_duplicates(documents: DataFrame, segments: int = 4) -> DataFrame:
     return _labelled(by_doc, lowest, checkpointed(links(lowest.select("fp"), segments)))
 
 
-def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0.8, distance: int = 5, size: int = 128, finder: int = 2) -> DataFrame:
-    """The same columns for documents of which at least ``similarity`` of the shingles are alike.
-
-    Fingerprints for the search come from shingles of ``finder`` words: an edit touches fewer of those, so that similar
-    texts stay within fewer bits.  A second fingerprint with another seed gives those that miss by the first one more chance.
+def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """Per document: doc_id, component_id (smallest doc_id reachable) over all pairs of which at least ``similarity`` of the
+    distinct shingles are alike.
 
-    Candidates are fingerprints within ``distance`` bits: all within two bits and, in wider range, those that meet the
-    smallest or the next member of a shared key.  A candidate pair is a link if its sketches' resemblance is high enough.
+    A node is a distinct shingle set: texts of equal sets have similarity one, and no others are grouped unverified.
     """
 
     def make():
-        return lambda ids, texts: [(i, fingerprint(t, finder), fingerprint(t, finder, SEED + 1), sketch(t, shingle, size)) for i, t in zip(ids, texts, strict=True)]
-
-    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", fp="long", fp2="long", sketch="binary"), make))
-    lowest = checkpointed(by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"), F.max("fp2").alias("fp2"), F.max("sketch").alias("sketch")))
-    first = wide_links(lowest.select(F.col("fp").alias("node"), "fp"), distance)
-    second = wide_links(lowest.select(F.col("fp").alias("node"), F.col("fp2").alias("fp")), distance)
-    pairs = links(lowest.select("fp")).union(first).union(second).distinct()
-    both = pairs.join(lowest.select(F.col("fp").alias("a"), F.col("sketch").alias("sa")), "a").join(lowest.select(F.col("fp").alias("b"), F.col("sketch").alias("sb")), "b")
-
-    def verify():
-        return lambda xs, ys, sx, sy: [(x, y) for x, y, p, q in zip(xs, ys, sx, sy, strict=True) if resemblance(p, q, size) >= similarity]
-
-    found = checkpointed(map_rows(both.select("a", "b", "sa", "sb"), fields(a="long", b="long"), verify))
-    return _labelled(by_doc.select("doc_id", "fp"), lowest.select("fp", "low_id"), found)
+        def step(ids, texts):
+            sets = [shingle_set(t, shingle) for t in texts]
+            return [(i, _signed_id(s), s) for i, s in zip(ids, sets, strict=True)]
+
+        return step
+
+    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", node="long", hashes="binary"), make))
+    roots = components(set_links(by_doc.select("node", "hashes"), similarity)).toDF("node", "root")
+    lowest = by_doc.groupBy("node").agg(F.min("doc_id").alias("low_id"))
+    labelled = lowest.join(roots, "node", "left").select("node", "low_id", F.coalesce("root", "node").alias("root"))
+    of_node = labelled.join(labelled.groupBy("root").agg(F.min("low_id").alias("component_id")), "root").select("node", "component_id")
+    return by_doc.select("doc_id", "node").join(of_node, "node").select("doc_id", "component_id")
 
 
 def one_of_each_group(documents: DataFrame) -> DataFrame:
