@@ -102,6 +102,22 @@ def test_large_group_of_near_copies(spark):
     assert kept == {i for i, low in want.items() if i == low}
 
 
+def test_links_are_decided_on_whole_texts(spark):
+    rows = []
+    for k in range(80):  # similarity about 0.8, some just over it and some just under it
+        words = prose(k, 700).split()
+        words = [f"{w}{k}" for w in words]
+        other = list(words)
+        for p in random.Random(k).sample(range(700), 16):
+            other[p] = "new"
+        rows += [(2 * k, " ".join(words), "en", "s", 0), (2 * k + 1, " ".join(other), "en", "s", 0)]
+    want = groups_by_hand([(i, t) for i, t, *_ in rows])
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(docs(spark, rows)).collect()}
+    assert got == want and 10 < sum(i != low for i, low in want.items()) < 70
+    five = [simhash.shingle_set(" ".join(f"w{n}" for n in range(5 + k))) for k in range(6)]
+    assert simhash.alike(five[3], five[4], 0.8) and not simhash.alike(five[2], five[3], 0.8)  # 4 of 5, 3 of 4
+
+
 def test_equal_ids_and_missing_ids(spark):
     df = docs(spark, odd_rows())
     got = simhash.near_duplicates(df).collect()
