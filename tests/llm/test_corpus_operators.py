@@ -118,6 +118,15 @@ def test_links_are_decided_on_whole_texts(spark):
     assert simhash.alike(five[3], five[4], 0.8) and not simhash.alike(five[2], five[3], 0.8)  # 4 of 5, 3 of 4
 
 
+def test_equal_fingerprints_are_verified(spark):
+    often = "over and under " * 500
+    rows = [(k, often + " ".join(f"t{k}w{n}" for n in range(100)), "en", "s", 0) for k in range(3)]
+    assert len({simhash.fingerprint(t, 2) for _, t, *_ in rows}) == 1
+    rows.append((3, rows[0][1].upper(), "en", "s", 0))
+    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(docs(spark, rows)).collect()}
+    assert got == {0: 0, 1: 1, 2: 2, 3: 0}
+
+
 def test_equal_ids_and_missing_ids(spark):
     df = docs(spark, odd_rows())
     got = simhash.near_duplicates(df).collect()
