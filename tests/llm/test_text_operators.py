@@ -8,7 +8,7 @@ import zlib
 import pytest
 from pyspark.sql import functions as F
 
-from tests.llm.helpers import by_id, docs, empty, odd_rows, prose, with_clashes
+from tests.llm.helpers import WORDS, by_id, docs, empty, odd_rows, prose, with_clashes
 from urank.llm import decontaminate, html_extract, quality_classifier, quality_rules, secret_scan, tokens
 
 LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -93,6 +93,18 @@ def test_quality_rules(spark):
     assert quality_rules.quality_rules(empty(spark)).count() == 0
 
 
+def test_hot_source_of_junk_does_not_hide_itself(spark):
+    rows = [(k, prose(k, 150), "en", f"s{k % 4}", 0) for k in range(200)]
+    rnd = random.Random(3)
+    junk = [" ".join(rnd.choice(WORDS) + rnd.choice(["", "s", "ed", "er"]) for _ in range(300)) for _ in range(220)]
+    rows += [(1000 + k, text, "en", "hot" if k else "s1", 0) for k, text in enumerate(junk)]
+    df = docs(spark, rows)
+    kept = {r["doc_id"] for r in quality_rules.passed(df).collect()}
+    assert kept == set(range(200))
+    assert quality_rules.robust_references(df).where("ref_none_ > 0.3").count() == 1
+    assert quality_rules.robust_references(empty(spark)).count() == 0
+
+
 def test_divergence_rejects_junk_and_keeps_prose(spark):
     rows = [(k, prose(k, 150), "en", "s", 0) for k in range(200)]
     rows += [(1000, " | ".join(prose(1, 1).strip(".") + "zq" for _ in range(1)) + " ".join(f"{k:x}7|" for k in range(300)), "en", "s", 0), (1001, " ".join(w.upper() + "!!" for w in prose(3, 150).split()), "en", "s", 0)]

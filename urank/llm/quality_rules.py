@@ -11,7 +11,7 @@ without a word list is compared by character classes alone; repeated rows count
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from urank.llm.common import checkpointed, pick
@@ -21,6 +21,8 @@ MIN_WORDS, MAX_REPEAT_PERCENT, REPEAT_WINDOW = 20, 30, 8
 GUARD_CHARS, GUARD_WORDS, GUARD_REFERENCE = 200, 100, 20_000
 #: Largest distances that are kept.
 MAX_CLASS_DISTANCE, MAX_WORD_DISTANCE = 0.30, 0.30
+#: With robust references: also that part of the distance of a text without any common word.
+WORD_PART = 0.93
 #: References of so many languages are broadcast (some hundred bytes each); beyond that they are joined by language.
 MAX_BROADCAST_LANGUAGES = 10_000
 
@@ -108,6 +110,35 @@ def references(documents: DataFrame) -> DataFrame:
     return per.select("lang_", classes.alias("ref_classes_"), words.alias("ref_words_"), sum(F.col(f"c{k}_") for k in range(N_CLASSES)).alias("ref_chars_"))
 
 
+def robust_references(documents: DataFrame) -> DataFrame:
+    """The same columns from documents that pass the base rule, with no source able to shift them alone.
+
+    Bins are medians, over a language's sources, of their share in the source; sources of little text count as one.  A last
+    column, ref_none_, is the distance of a text that holds no common word.
+    """
+    docs = pick(documents, "text", "lang", "source").select(F.coalesce("text", F.lit("")).alias("t_"), F.coalesce("lang", F.lit("")).alias("lang_"), F.coalesce("source", F.lit("")).alias("source_"))
+    counted = _counted(docs, words=True).where(~_base_failed(F.size("words_"), _repeat_words(F.col("words_"))))
+    counted = counted.select("lang_", "source_", "classes_", _word_bins(F.col("words_"), F.col("lang_")).alias("bins_"))
+    names = [*(f"c{k}_" for k in range(N_CLASSES)), *(f"w{k}_" for k in range(WIDTH))]
+    bins = [*(F.get("classes_", F.lit(k)) for k in range(N_CLASSES)), *(F.get("bins_", F.lit(k)) for k in range(WIDTH))]
+    per = counted.groupBy("lang_", "source_").agg(*(F.sum(b).alias(n) for b, n in zip(bins, names, strict=True)))
+    chars = sum(F.col(n) for n in names[:N_CLASSES])
+    per = per.withColumn("source_", F.when(chars >= GUARD_REFERENCE, F.col("source_"))).groupBy("lang_", "source_").agg(*(F.sum(n).alias(n) for n in names)).withColumn("chars_", chars)
+    rest = F.col("source_").isNull() & (F.col("chars_") < GUARD_REFERENCE)
+    per = per.withColumn("large_", F.max(~rest).over(Window.partitionBy("lang_"))).where(~rest | ~F.col("large_"))
+    n_words = sum(F.coalesce(n, F.lit(0)) for n in names[N_CLASSES:])
+    shares = [F.median(F.col(n) / (F.col("chars_") if n[0] == "c" else n_words)).alias(n) for n in names]
+    per = per.groupBy("lang_").agg(*shares, F.sum("chars_").alias("ref_chars_"))
+    classes, words = F.array(*names[:N_CLASSES]), F.filter(F.array(*names[N_CLASSES:]), lambda n: n.isNotNull())
+    none = F.transform("ref_words_", lambda n, k: (k == F.size("ref_words_") - 1).cast("double"))
+    out = per.select("lang_", classes.alias("ref_classes_"), words.alias("ref_words_"), "ref_chars_")
+    return out.withColumn("ref_none_", js_distance(none, F.col("ref_words_")))
+
+
+def _base_failed(n_words: Column, n_repeat_words: Column) -> Column:
+    return (n_words < MIN_WORDS) | (100 * n_repeat_words > MAX_REPEAT_PERCENT * n_words)
+
+
 def js_distance(p: Column, q: Column) -> Column:
     """Jensen-Shannon distance of two histograms of counts; null if either is empty."""
     total = lambda a: F.aggregate(a, F.lit(0.0), lambda s, n: s + n)
@@ -139,8 +170,9 @@ def judged(documents: DataFrame, refs: DataFrame | None = None) -> DataFrame:
     c = c.withColumn("class_distance_", js_distance(F.col("classes_"), F.col("ref_classes_"))).withColumn("word_distance_", js_distance(F.col("bins_"), F.col("ref_words_")))
     sure = F.coalesce(F.col("ref_chars_") >= GUARD_REFERENCE, F.lit(False))
     odd_classes = (F.col("n_chars_") >= GUARD_CHARS) & (F.col("class_distance_") > MAX_CLASS_DISTANCE)
-    odd_words = (F.col("n_words_") >= GUARD_WORDS) & (F.col("word_distance_") > MAX_WORD_DISTANCE)
-    failed = (F.col("n_words_") < MIN_WORDS) | (100 * F.col("n_repeat_words_") > MAX_REPEAT_PERCENT * F.col("n_words_"))
+    limit = F.least(F.lit(MAX_WORD_DISTANCE), F.col("ref_none_") * WORD_PART) if "ref_none_" in refs.columns else F.lit(MAX_WORD_DISTANCE)
+    odd_words = (F.col("n_words_") >= GUARD_WORDS) & (F.col("word_distance_") > limit)
+    failed = _base_failed(F.col("n_words_"), F.col("n_repeat_words_"))
     c = c.withColumn("base_failed_", failed).withColumn("diverges_", sure & (F.coalesce(odd_classes, F.lit(False)) | F.coalesce(odd_words, F.lit(False))))
     shown = ["n_words_", "word_chars_", "n_symbols_", "n_dup_lines_", "n_repeat_words_", "base_failed_", "class_distance_", "word_distance_"]
     return c.select(*(F.col(f"d{k}_").alias(n) for k, n in enumerate(names)), *shown, (~F.col("base_failed_") & ~F.col("diverges_")).alias("kept_"))
@@ -153,5 +185,7 @@ def quality_rules(documents: DataFrame, refs: DataFrame | None = None) -> DataFr
 
 
 def passed(documents: DataFrame) -> DataFrame:
-    """The documents that the rules keep, with their own columns."""
-    return judged(documents).where("kept_").select(*documents.columns)
+    """The documents that the rules keep, with their own columns; here references are robust, so that one source of junk
+    does not hide itself, and the limit of words depends on what the reference allows.
+    """
+    return judged(documents, robust_references(documents)).where("kept_").select(*documents.columns)
