@@ -331,6 +331,19 @@ def test_pipeline_against_single_stages(spark, small):
     assert any(scanner.spans(texts[i]) for i in left)
 
 
+def test_dedup_stage_against_brute_force(spark, small):
+    from urank.llm import quality_rules
+    from urank.llm.common import load
+
+    rows = quality_rules.passed(load(spark, small, "documents"))
+    want = groups_by_hand([(r["doc_id"], r["text"]) for r in rows.collect()])
+    kept = {r["doc_id"] for r in simhash.one_of_each_group(rows).collect()}
+    lowest = {i for i, low in want.items() if i == low}
+    assert not lowest - kept, "removed without a partner of similarity 0.8"
+    assert not kept - lowest, "kept beside a partner of similarity 0.8"
+    assert len(lowest) < len(want)
+
+
 def test_stages_take_odd_rows(spark):
     import corpus_pipeline
 
