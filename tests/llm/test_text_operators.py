@@ -133,6 +133,17 @@ def brute_secrets(t):
     return [("assign access hex".split()[k], a, b) for a, k, b in sorted(out)]
 
 
+def test_whole_private_keys_are_redacted():
+    scanner = secret_scan.Scanner()
+    body = "\n".join(["Ab+/" * 16] * 3 + ["Zk9=" ])
+    begin, end = "-----BEGIN RSA PRIVATE KEY-----", "-----END RSA PRIVATE KEY-----"
+    for inner in (f"\n{body}\n", f"\nProc-Type: 4,ENCRYPTED\nDEK-Info: AES-128-CBC,00\n\n{body}\n", body.replace("\n", "\\n"), ""):
+        assert secret_scan.redacted(f"é a {begin}{inner}{end} b", scanner) == "é a [pemkey] b"
+    assert secret_scan.redacted(f"a\n{begin}\n{body}\nwords go on", scanner) == "a\n[pemkey]\nwords go on"
+    assert secret_scan.redacted(f"a {begin} and words\ngo on", scanner) == "a [pemkey] and words\ngo on"
+    assert secret_scan.redacted(f"{begin}\n{body}\n{end}\n{begin}\n{body}\n{end}", scanner) == "[pemkey]\n[pemkey]"
+
+
 def test_secrets(spark):
     rnd = random.Random(4)
     bits = ["token", "SECRET", "=", ": ", '"', "'", "AKIA", "ABCDEFGH12", "0a1b2c3d", "ffffeeee", "é", "ſ", "K", "api_key", "apikey", " ", "password", "abcdefghijkl", "-", "\n", "passwd", "中"]

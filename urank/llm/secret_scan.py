@@ -8,7 +8,8 @@ Base kinds, each leftmost and non-overlapping in itself:
   multiples of eight, so those positions are probed instead).
 
 Added kinds: ``ghtoken`` and ``npmtoken`` - vendor tokens whose last six base-62 digits are the CRC-32 of the rest, kept
-only if that checksum holds - and ``pemkey``, the armour line that opens a private key.
+only if that checksum holds - and ``pemkey``, a private key from the armour line that opens it to the one that closes it, or over the
+lines of base64 that follow where none does.
 
 Positions are code points, ends exclusive.  Edge cases: a null or empty text has no spans; repeated rows are scanned
 alike; very long texts are scanned whole, as bytes.
@@ -44,7 +45,11 @@ ANCHORED = {
     "access": re.compile(rb"AKIA[A-Z0-9]+"),
     "ghtoken": re.compile(rb"gh[pousr]_([A-Za-z0-9]{30})([A-Za-z0-9]{6})(?![A-Za-z0-9])"),
     "npmtoken": re.compile(rb"npm_([A-Za-z0-9]{30})([A-Za-z0-9]{6})(?![A-Za-z0-9])"),
-    "pemkey": re.compile(rb"-----BEGIN (?:[A-Z0-9]+ )*PRIVATE KEY-----"),
+    "pemkey": re.compile(
+        rb"-----BEGIN ((?:[A-Z0-9]+ )*PRIVATE KEY)-----"
+        rb"(?:(?:[^-]|-(?!----))*+-----END \1-----"
+        rb"|(?:(?:\s|\\[nr])*(?:Proc-Type|DEK-Info):[^\r\n]*)*(?:(?:(?:\s|\\[nr])+[A-Za-z0-9+/]{40,}+={0,2})+(?:(?:\s|\\[nr])+[A-Za-z0-9+/]+={0,2}(?=[\x20\t]*(?:[\r\n]|\Z)))?)?)"
+    ),
 }
 _HEX_RUN = re.compile(rb"[0-9a-f]+")
 _IS_HEX = np.zeros(256, dtype=bool)
