@@ -250,6 +250,11 @@ def test_forest_walk_equals_recursion():
 # pages
 
 
+def test_self_closed_svg_hides_nothing():
+    page = "<p>one<svg class='a/b>' width=\"1\" />two</p><p>three</p><svg/><p>four</p><svg><path d='M1'/><text>no</text></svg><p>five</p>"
+    assert [b.text for b in html_extract.blocks(page)] == ["onetwo", "three", "four", "five"]
+
+
 def test_extraction_on_held_out_pages(spark):
     model = html_extract.train()
     rows = html_extract.training_rows(html_extract.labelled_pages(150, seed=77))
