@@ -5,6 +5,7 @@ import random
 import zlib
 from collections import Counter, defaultdict
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -118,6 +119,16 @@ def test_links_are_decided_on_whole_texts(spark):
     assert simhash.alike(five[3], five[4], 0.8) and not simhash.alike(five[2], five[3], 0.8)  # 4 of 5, 3 of 4
 
 
+@settings(max_examples=60, deadline=None)
+@given(st.integers(1, 300), st.integers(0, 300), st.integers(0, 300))
+def test_parities_refuse_no_similar_pair(both, left, right):
+    rnd = np.random.default_rng(both * 90_000 + left * 300 + right)
+    x = np.unique(rnd.integers(0, 2**63, both + left + right, dtype=np.uint64))
+    a, b = x[: both + left].tobytes(), np.concatenate([x[:both], x[both + left :]]).tobytes()
+    n = (len(a) + len(b)) // 8
+    assert simhash.may_be_alike(simhash.parity_bits(a), simhash.parity_bits(b), n, 0.8) or not simhash.alike(a, b, 0.8)
+
+
 def test_equal_fingerprints_are_verified(spark):
     often = "over and under " * 500
     rows = [(k, often + " ".join(f"t{k}w{n}" for n in range(100)), "en", "s", 0) for k in range(3)]

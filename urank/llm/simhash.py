@@ -36,6 +36,8 @@ DISTANCE = 2
 PIECE_WORDS_BYTES = 4 << 20
 #: A hash is common if so many texts of one in COMMON_PART have it as a key; at most MAX_COMMON are kept.
 COMMON_PART, COMMON_TEXTS, MAX_COMMON = 4, 8, 100_000
+#: Nodes to be looked up by a broadcast; beyond that they are joined.
+MAX_BROADCAST_NODES = 1_000_000
 
 
 def _digests(text: str | None, shingle: int, seed: int) -> Iterator[bytes]:
@@ -132,6 +134,20 @@ def alike(a: bytes, b: bytes, similarity: float) -> bool:
     return common >= similarity * (len(x) + len(y) - common) - 1e-9
 
 
+def parity_bits(hashes: bytes) -> bytes:
+    """For each value of the low bits of a set's hashes, whether an odd number has it: a bit for each hash or more."""
+    x = np.frombuffer(hashes, dtype="<u8")
+    width = max(64, 1 << (len(x) - 1).bit_length()) if len(x) else 64
+    return np.packbits(np.bincount((x & np.uint64(width - 1)).astype(np.int64), minlength=width) & 1).tobytes()
+
+
+def may_be_alike(a: bytes, b: bytes, n: int, similarity: float) -> bool:
+    """False only if two sets of ``n`` hashes together differ in too many: parities differ in no more places than sets do."""
+    x, y = sorted((np.frombuffer(a, dtype=np.uint8), np.frombuffer(b, dtype=np.uint8)), key=len)
+    y = np.bitwise_xor.reduce(y.reshape(-1, len(x)), axis=0)
+    return int(np.bitwise_count(x ^ y).sum()) <= (1 - similarity) / (1 + similarity) * n + 1e-9
+
+
 def _signed_id(data: bytes) -> int:
     return int.from_bytes(xxhash.xxh64_digest(data, SEED), "big", signed=True)
 
@@ -174,7 +190,7 @@ def _common(sets: DataFrame, similarity: float) -> np.ndarray:
 
 
 def set_links(by_doc: DataFrame, similarity: float) -> DataFrame:
-    """Links (a, b) among nodes (columns node, hashes) that connect the same nodes as all pairs of the wanted similarity.
+    """Links (a, b) among nodes (columns node, hashes, bits) that connect the same nodes as all pairs of the wanted similarity.
 
     Candidates are the pairs that share a prefix key; each is verified on the whole sets.  A large group is not expanded:
     first each member of a key meets the smallest, then one that differs from key to key, and last come all pairs of a key
@@ -183,15 +199,25 @@ def set_links(by_doc: DataFrame, similarity: float) -> DataFrame:
     keyed = prefix_keys(by_doc, similarity, _common(by_doc, similarity)).groupBy("key", "node").agg(F.max("n").alias("n"))
     keyed = keyed.withColumn("m", F.count("*").over(Window.partitionBy("key"))).where("m > 1").drop("m")
     keyed = checkpointed(keyed)
-    sets = checkpointed(by_doc.join(keyed.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("hashes").alias("hashes")))
+    bits = by_doc.select("node", "bits").join(keyed.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("bits").alias("bits"))
+    bits = checkpointed(bits)
+
+    def prefilter():
+        return lambda xs, ys, ns, bx, by: [(x, y) for x, y, n, p, q in zip(xs, ys, ns, bx, by, strict=True) if may_be_alike(p, q, n, similarity)]
 
     def verify():
         return lambda xs, ys, sx, sy: [(x, y) for x, y, p, q in zip(xs, ys, sx, sy, strict=True) if alike(p, q, similarity)]
 
     def verified(pairs: DataFrame) -> DataFrame:
         near = pairs.where((F.col("o.node") != F.col("n_.node")) & (F.least("o.n", "n_.n") >= similarity * F.greatest("o.n", "n_.n") - 1e-9))
-        pairs = checkpointed(near.select(F.least("o.node", "n_.node").alias("a"), F.greatest("o.node", "n_.node").alias("b")).distinct())
-        both = pairs.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
+        near = near.select(F.least("o.node", "n_.node").alias("a"), F.greatest("o.node", "n_.node").alias("b"), (F.col("o.n") + F.col("n_.n")).alias("n")).distinct()
+        both = near.join(bits.toDF("a", "ba"), "a").join(bits.toDF("b", "bb"), "b").select("a", "b", "n", "ba", "bb")
+        close = checkpointed(map_rows(both, fields(a="long", b="long"), prefilter))
+        nodes = checkpointed(close.select(F.col("a").alias("node")).union(close.select("b")).distinct())
+        # a broadcast saves the shuffle of all sets
+        held = by_doc.join(F.broadcast(nodes) if nodes.count() <= MAX_BROADCAST_NODES else nodes, "node", "left_semi")
+        sets = checkpointed(held.groupBy("node").agg(F.min("hashes").alias("hashes")))
+        both = close.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
         return checkpointed(map_rows(both.select("a", "b", "sa", "sb"), fields(a="long", b="long"), verify))
 
     own = F.struct("node", "n")
@@ -245,12 +271,12 @@ def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0
     def make():
         def step(ids, texts):
             sets = [shingle_set(t, shingle) for t in texts]
-            return [(i, _signed_id(s), s) for i, s in zip(ids, sets, strict=True)]
+            return [(i, _signed_id(s), s, parity_bits(s)) for i, s in zip(ids, sets, strict=True)]
 
         return step
 
-    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", node="long", hashes="binary"), make))
-    roots = components(set_links(by_doc.select("node", "hashes"), similarity)).toDF("node", "root")
+    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", node="long", hashes="binary", bits="binary"), make))
+    roots = components(set_links(by_doc.select("node", "hashes", "bits"), similarity)).toDF("node", "root")
     lowest = by_doc.groupBy("node").agg(F.min("doc_id").alias("low_id"))
     labelled = lowest.join(roots, "node", "left").select("node", "low_id", F.coalesce("root", "node").alias("root"))
     of_node = labelled.join(labelled.groupBy("root").agg(F.min("low_id").alias("component_id")), "root").select("node", "component_id")
