@@ -12,7 +12,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from tests.llm.helpers import by_id, docs, empty, odd_rows, prose, with_clashes
-from urank.llm import chat, components, packing, sharding, simhash, tokens
+from urank.llm import chat, components, packing, sharding, similar, simhash, tokens
 
 # near duplicates
 
@@ -27,17 +27,54 @@ def near_rows():
     return rows
 
 
-def test_components_of_near_copies(spark):
+def test_components_of_near_copies(spark, monkeypatch):
     rows = [*near_rows(), *[r for r in odd_rows() if r[0] not in (None, 5)], (500, "One Two", "en", "s", 0), (501, "one   two", "en", "s", 0), (502, "\x0b", "en", "s", 0)]
     want = simhash.brute_force([(i, t) for i, t, *_ in rows])
-    for segments in (2, 4, 8):
-        got = {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in simhash.near_duplicates(with_clashes(docs(spark, rows)), segments).collect()}
-        assert got == want
+    df = with_clashes(docs(spark, rows))
+    for segments, crowd in ((2, 64), (2, 1), (4, 64)):  # tables differ, and what is too crowded to be looked up
+        monkeypatch.setattr(simhash, "CROWD", crowd)
+        got = {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in simhash.near_duplicates(df, segments).collect()}
+        assert got == want, (segments, crowd)
     assert want[1][1] == 1 and want[2][1] == 1 and want[502][1] == 1  # nothing but white space: fingerprint zero
     assert want[501][1] == 500 and len({c for _, c in want.values()}) < len(rows)
     assert simhash.near_duplicates(empty(spark)).count() == 0
 
 
+def test_links_are_looked_up_by_segments(spark, monkeypatch):
+    rnd = random.Random(1)
+    base = [rnd.getrandbits(64) for _ in range(12)]
+    fps = sorted({x ^ sum(1 << b for b in rnd.sample(range(64), rnd.randint(0, 3))) for x in base for _ in range(12)} | {rnd.getrandbits(32) | base[0] >> 32 << 32 for _ in range(30)})
+    signed = [x - (1 << 64) if x >> 63 else x for x in fps]
+    df = spark.createDataFrame([(x,) for x in signed], "fp long").repartition(3)
+    keys = {k: df.select(F.explode(simhash.segment_values(F.col("fp"), k, 2 // k)).alias("key")).distinct().count() for k in (2, 3, 8)}
+    assert len(set(keys.values())) == 3  # balls in two halves, exact thirds, exact eighths
+    for distance, ways in ((2, ((2, 64), (2, 4), (5, 64))), (1, ((2, 64),)), (3, ((2, 64), (2, 4)))):
+        near = lambda x, y, d=distance: ((x ^ y) & (2**64 - 1)).bit_count() <= d
+        pairs = {(x, y) for x in signed for y in signed if x < y and near(x, y)}
+        for segments, crowd in ways:
+            monkeypatch.setattr(simhash, "CROWD", crowd)
+            got = {(r["a"], r["b"]) for r in simhash.links(df, segments, distance).collect()}
+            assert got <= pairs
+            assert connected(signed, got) == connected(signed, pairs)
+            if crowd == 64:
+                assert got == pairs
+
+
+def connected(nodes, pairs) -> dict:
+    """The smallest member of each node's component."""
+    group = {n: n for n in nodes}
+
+    def top(n):
+        while group[n] != n:
+            n = group[n]
+        return n
+
+    for x, y in pairs:
+        p, q = top(x), top(y)
+        group[max(p, q)] = min(p, q)
+    return {n: top(n) for n in nodes}
+
+
 def shingles(text: str, n: int = 5) -> set:
     words = (text or "").lower().split()
     return {tuple(words[k : k + n]) for k in range(max(1, len(words) - n + 1))}
@@ -50,17 +87,10 @@ def test_one_of_each_group_of_similar_texts(spark):
         rows.append((3 * k, " ".join(base), "en", "s", 0))
         rows.append((3 * k + 1, " ".join(base[:200] + ["inserted"] + base[200:]), "en", "s", 0))  # similar
         rows.append((3 * k + 2, " ".join(base[:200] + prose(1000 + k, 200).split()), "en", "s", 0))  # half is new
-    kept = {r["doc_id"] for r in simhash.one_of_each_group(docs(spark, rows)).collect()}
-    assert {3 * k for k in range(30)} | {3 * k + 2 for k in range(30)} <= kept
-    assert sum(3 * k + 1 in kept for k in range(30)) <= 1
-    texts = {i: t for i, t, *_ in rows}
-    size = 128
-    for i, j in ((0, 1), (0, 2), (3, 4), (0, 3)):
-        a, b = shingles(texts[i]), shingles(texts[j])
-        x, y = (simhash.sketch(texts[n], 5, size) for n in (i, j))
-        assert abs(simhash.resemblance(x, y, size) - len(a & b) / len(a | b)) < 0.15
-    x, y = (simhash.sketch(" ".join(texts[n].split()[:60]), 5, size) for n in (0, 1))
-    assert simhash.resemblance(x, y, size) == 1.0 and simhash.resemblance(b"", b"", size) == 1.0
+    df = with_clashes(docs(spark, rows))
+    got = similar.one_of_each_group(df)
+    assert got.columns == df.columns
+    assert sorted(r["doc_id"] for r in got.collect()) == sorted([3 * k for k in range(30)] + [3 * k + 2 for k in range(30)])
 
 
 def groups_by_hand(rows, similarity: float = 0.8) -> dict:
@@ -96,11 +126,16 @@ def versions(n: int, words: int, replaced: int, first: int = 0) -> list[tuple]:
     return rows
 
 
-def test_large_group_of_near_copies(spark):
-    rows = versions(600, 400, 5)
-    kept = {r["doc_id"] for r in simhash.one_of_each_group(docs(spark, rows)).collect()}
+def test_large_group_of_near_copies(spark, monkeypatch):
+    monkeypatch.setattr(similar, "BLOCK_SETS", 150)  # several blocks
+    monkeypatch.setattr(similar, "STRIP", 100)
+    rows = versions(200, 400, 5)
+    # near the limit, and only by the text that they are versions of; those of five changes are alone
+    second = versions(100, 160, 3, 300) + versions(100, 160, 5, 400) + versions(1, 160, 0, 900)
+    rows += [(i, t.replace("w", "v"), *rest) for i, t, *rest in second]
+    kept = {r["doc_id"] for r in similar.one_of_each_group(docs(spark, rows)).collect()}
     want = groups_by_hand([(i, t) for i, t, *_ in rows])
-    assert kept == {i for i, low in want.items() if i == low}
+    assert kept == {i for i, low in want.items() if i == low} and 90 < len(kept) < 110
 
 
 def test_links_are_decided_on_whole_texts(spark):
@@ -113,20 +148,36 @@ def test_links_are_decided_on_whole_texts(spark):
             other[p] = "new"
         rows += [(2 * k, " ".join(words), "en", "s", 0), (2 * k + 1, " ".join(other), "en", "s", 0)]
     want = groups_by_hand([(i, t) for i, t, *_ in rows])
-    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(docs(spark, rows)).collect()}
+    got = {r["doc_id"]: r["component_id"] for r in similar.similar_groups(docs(spark, rows)).collect()}
     assert got == want and 10 < sum(i != low for i, low in want.items()) < 70
-    five = [simhash.shingle_set(" ".join(f"w{n}" for n in range(5 + k))) for k in range(6)]
-    assert simhash.alike(five[3], five[4], 0.8) and not simhash.alike(five[2], five[3], 0.8)  # 4 of 5, 3 of 4
+    five = [similar.packed(similar.shingle_set(" ".join(f"w{n}" for n in range(5 + k)))) for k in range(6)]
+    assert similar.alike(five[3], five[4], 0.8) and not similar.alike(five[2], five[3], 0.8)  # 4 of 5, 3 of 4
 
 
 @settings(max_examples=60, deadline=None)
-@given(st.integers(1, 300), st.integers(0, 300), st.integers(0, 300))
-def test_parities_refuse_no_similar_pair(both, left, right):
-    rnd = np.random.default_rng(both * 90_000 + left * 300 + right)
-    x = np.unique(rnd.integers(0, 2**63, both + left + right, dtype=np.uint64))
-    a, b = x[: both + left].tobytes(), np.concatenate([x[:both], x[both + left :]]).tobytes()
-    n = (len(a) + len(b)) // 8
-    assert simhash.may_be_alike(simhash.parity_bits(a), simhash.parity_bits(b), n, 0.8) or not simhash.alike(a, b, 0.8)
+@given(st.integers(0, 2**32), st.integers(2, 40), st.integers(2, 40))
+def test_blocks_connect_like_all_pairs(seed, n, words):
+    rnd = np.random.default_rng(seed)
+    base = np.unique(rnd.integers(0, 2**48, words, dtype=np.uint64))
+    sets = [np.unique(np.where(rnd.random(len(base)) < 0.12, rnd.integers(0, 2**48, len(base), dtype=np.uint64), base)) for _ in range(n)]
+    pairs = {(i, j) for i in range(n) for j in range(i) if similar.alike(similar.packed(sets[i]), similar.packed(sets[j]), 0.8)}
+    block = rnd.integers(0, 2, n)
+    found = set()
+    for chosen in ([0], [1], [0, 1]):
+        at = np.flatnonzero(np.isin(block, chosen))
+        if len(at):
+            a, b = similar.block_links([int(x) for x in at], [int(x) for x in at], block[at], [sets[x] for x in at], 0.8)
+            found |= set(zip(a, b, strict=True))
+    assert found <= pairs | {(j, i) for i, j in pairs}
+    assert connected(range(n), found) == connected(range(n), pairs)
+
+
+def test_sets_in_pieces(monkeypatch):
+    text = prose(3, 2000)
+    whole = similar.shingle_set(text)
+    assert (similar.unpacked(similar.packed(whole)) == whole).all() and len(whole) == len(shingles(text))
+    monkeypatch.setattr(similar, "PIECE_BYTES", 50)
+    assert (similar.shingle_set(text) == whole).all()
 
 
 def test_equal_fingerprints_are_verified(spark):
@@ -134,17 +185,20 @@ def test_equal_fingerprints_are_verified(spark):
     rows = [(k, often + " ".join(f"t{k}w{n}" for n in range(100)), "en", "s", 0) for k in range(3)]
     assert len({simhash.fingerprint(t, 2) for _, t, *_ in rows}) == 1
     rows.append((3, rows[0][1].upper(), "en", "s", 0))
-    got = {r["doc_id"]: r["component_id"] for r in simhash.similar_groups(docs(spark, rows)).collect()}
+    got = {r["doc_id"]: r["component_id"] for r in similar.similar_groups(docs(spark, rows)).collect()}
     assert got == {0: 0, 1: 1, 2: 2, 3: 0}
 
 
 def test_equal_ids_and_missing_ids(spark):
-    df = docs(spark, odd_rows())
-    got = simhash.near_duplicates(df).collect()
-    assert len(got) == len(odd_rows())
-    kept = simhash.one_of_each_group(df).collect()
-    ids = Counter(r["doc_id"] for r in kept)
-    assert ids[5] == 1 and ids[6] == 0 and ids[None] == 1
+    rows = [*odd_rows(), (5, prose(60), "en", "a", 1), (5, prose(61), "en", "a", 1), (None, prose(62), "en", "a", 1), (None, prose(62), "en", "a", 1), (None, prose(5), "en", "a", 1)]
+    df = docs(spark, rows)
+    assert simhash.near_duplicates(df).count() == len(rows)
+    kept = Counter((r["doc_id"], r["text"]) for r in similar.one_of_each_group(df).collect())
+    assert set(kept.values()) == {1}
+    assert {t for i, t in kept if i == 5} == {prose(1), prose(60), prose(61)}  # texts that share an id stay, copies go
+    assert (6, prose(1)) not in kept and {t for i, t in kept if i is None} == {prose(5), prose(62)}
+    assert {i for i, _ in kept} == {1, 4, 5, 7, 8, 9, None}  # 2 and 3 have no words either
+    assert similar.one_of_each_group(empty(spark)).count() == 0
 
 
 def test_fingerprint_in_pieces(monkeypatch):
@@ -154,16 +208,6 @@ def test_fingerprint_in_pieces(monkeypatch):
     assert simhash.fingerprint(text) == whole
 
 
-@settings(max_examples=60, deadline=None)
-@given(st.integers(0, 2**64 - 1), st.sets(st.integers(0, 63), max_size=4))
-def test_half_way_keys_meet_exactly_within_two_bits(fp, flips):
-    other = fp
-    for b in flips:
-        other ^= 1 << b
-    ball = lambda x: {x} | {x ^ (1 << b) for b in range(64)}
-    assert bool(ball(fp) & ball(other)) == (len(flips) <= 2)
-
-
 @pytest.mark.parametrize("shape", ["chain", "star", "random", "none"])
 def test_components(spark, shape):
     rnd = random.Random(5)
@@ -190,20 +234,45 @@ def test_components(spark, shape):
 def test_bins_hold_everything_once(lengths):
     bins = packing.pack_block(lengths, 100)
     assert sorted(i for b in bins for i in b) == list(range(len(lengths)))
-    assert all(sum(lengths[i] for i in b) <= 100 for b in bins)
-    assert len(bins) <= len(packing.best_fit(lengths, 100))
-    fewest = math.ceil(sum(lengths) / 100)
-    assert len(bins) <= math.ceil(11 / 9 * max(fewest, sum(n > 50 for n in lengths))) + 1
+    assert all(0 < sum(lengths[i] for i in b) <= 100 for b in bins)
+    assert packing.fewest_bins(lengths, 100) <= len(bins) <= len(packing.in_turn(lengths, 100))
 
 
-def test_swaps_empty_bins():
-    lengths = [60, 40, 50, 50, 70, 30, 45, 55, 20, 80]
-    poor = [[0], [1, 2], [3], [4], [5, 6], [7], [8], [9]]
-    better = packing.improve([list(b) for b in poor], lengths, 100)
-    fill = lambda bins: sorted((sum(lengths[i] for i in b) for b in bins), reverse=True)
-    assert sum(f * f for f in fill(better)) > sum(f * f for f in fill(poor)) and len(better) < len(poor)
-    # best fit alone can't pair these; a swap can
-    assert len(packing.improve([[0, 1], [2, 3]], [6, 3, 7, 2], 10)) == 2
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.integers(1, 12), max_size=8))
+def test_bound_and_bins_against_all_packings(lengths):
+    best = len(lengths)
+
+    def place(k, bins):
+        nonlocal best
+        if len(bins) >= best and k < len(lengths):
+            return
+        if k == len(lengths):
+            best = min(best, len(bins))
+            return
+        for b in range(len(bins)):
+            if bins[b] + lengths[k] <= 12:
+                place(k + 1, [*bins[:b], bins[b] + lengths[k], *bins[b + 1 :]])
+        place(k + 1, [*bins, lengths[k]])
+
+    place(0, [])
+    assert packing.fewest_bins(lengths, 12) <= best <= len(packing.pack_block(lengths, 12)) <= best + 1
+
+
+def test_the_search_empties_bins():
+    rnd = random.Random(4)
+    lengths = [min(4095, int(rnd.lognormvariate(6, 0.9)) + 2) for _ in range(3000)]
+    start = packing.in_turn(lengths)
+    search = packing.Search([list(b) for b in start], lengths)
+    squares = sum(f * f for f in search.fill)
+    bins = search.run()
+    fewest = packing.fewest_bins(lengths, 4096)
+    assert len(start) > 1.1 * fewest and len(bins) <= fewest + 1
+    assert sum(sum(lengths[i] for i in b) ** 2 for b in bins) > squares
+    # moves alone can't pair these; an exchange can, and one of two for one
+    assert len(packing.Search([[0, 1], [2, 3]], [6, 3, 7, 2], 10).run()) == 2
+    assert len(packing.Search([[0, 1], [2], [3]], [3, 3, 4, 6], 10).run()) == 2
+    assert len(packing.Search([[0, 1, 2], [3]], [4, 3, 1, 5], 8).run()) == 2
 
 
 def test_packing_round_trip(spark):
@@ -226,7 +295,8 @@ def test_packing_round_trip(spark):
             at += n
         assert at <= 4096
     fewest = math.ceil(sum(r["length"] for r in got) / 4096)
-    assert len(by) <= fewest + 2
+    short = [r["length"] for r in got if r["length"] < 4096]
+    assert len(by) <= len(got) - len(short) + packing.fewest_bins(short, 4096) + 1
     report = packing.packing_report(packing.pack(docs(spark, rows))).head()
     assert (report["n_pieces"], report["fewest"]) == (len(got), fewest) and report["mean_fill"] > 0.9
     assert packing.pack(empty(spark)).count() == 0
@@ -292,16 +362,19 @@ def test_snapshots_collapse(spark, monkeypatch):
         first = min(d for d, o in convs.items() if o == turns) == c
         if not prefix and first:
             want[c] = "".join(f"<|im_start|>{r or 'user'}\n{t or ''}<|im_end|>\n" for r, t in turns)
-    for turns_in_range in (1024, 3):  # ranges decide where sums are made, not what they are
+    for turns_in_range, part_bytes in ((1024, 64 << 20), (3, 2000)):  # ranges decide where sums are made, not what they are
         monkeypatch.setattr(chat, "RANGE", turns_in_range)
-        got = defaultdict(str)
-        for r in sorted(chat.rendered(df).collect(), key=lambda r: (r["conv_id"], r["part"])):
+        got, parts = defaultdict(str), Counter()
+        for r in sorted(chat.rendered(df, part_bytes).collect(), key=lambda r: (r["conv_id"], r["part"])):
             got[r["conv_id"]] += r["text"]
+            parts[r["conv_id"]] += 1
         assert dict(got) == want
-    assert max(r["part"] for r in chat.rendered(df).collect()) == 2
+        assert max(parts.values()) == (1 if part_bytes > 2000 else 3) or part_bytes == 2000 and parts[n] > 2
     assert chat.rendered(df.limit(0)).count() == 0
-    odd = spark.createDataFrame([(None, None, None, None), (None, 1, "user", "x"), (3, 1, "user", "a"), (3, 1, "user", "a")], "conv_id long, turn long, role string, text string")
-    assert {(r["conv_id"], r["n_turns"]) for r in chat.rendered(odd).collect()} == {(None, 2), (3, 2)}
+    odd = [(None, None, None, None), (None, 1, "user", "x"), (3, 1, "user", "a"), (3, 1, "user", "a"), (4, 2, "user", "b"), (4, 2, "assistant", "z"), (4, 2, "user", "a")]
+    found = {r["conv_id"]: (r["n_turns"], r["text"]) for r in chat.rendered(spark.createDataFrame(odd, "conv_id long, turn long, role string, text string")).collect()}
+    assert {c: n for c, (n, _) in found.items()} == {None: 2, 3: 2, 4: 3}
+    assert [x[0] for x in found[4][1].split("\n")[1::2]] == ["z", "a", "b"]  # turns of one number go by role and text
 
 
 def test_queries_are_registered():
@@ -311,27 +384,22 @@ def test_queries_are_registered():
     assert "pipeline" in names and all(any(n.startswith(f"op{k}_") for n in names) for k in range(1, 11))
 
 
-def test_pipeline_against_single_stages(spark, small):
+def test_pipeline_against_brute_force(spark, small):
+    """Every stage but the first (native, checked elsewhere) is repeated here without the engine."""
     import corpus_pipeline
     from urank.llm import decontaminate, quality_rules, secret_scan
     from urank.llm.common import load
 
     packed = corpus_pipeline.run(spark, small).collect()
-    rows = quality_rules.passed(load(spark, small, "documents"))
-    stages = [None, [r["doc_id"] for r in simhash.one_of_each_group(rows).collect()]]
     docs_, bench = load(spark, small, "documents"), load(spark, small, "benchmark")
     texts = {r["doc_id"]: r["text"] for r in docs_.collect()}
     verdicts = by_id(quality_rules.quality_rules(docs_))
-    left = {i for i in texts if verdicts[i]["kept"]}
-    before = len(left)
-    for i in sorted(left):  # a document goes if a smaller one is much alike; nearly all such must go, and no others
-        alike = [j for j in sorted(left) if j < i and len(shingles(texts[i]) & shingles(texts[j])) >= 0.7 * len(shingles(texts[i]) | shingles(texts[j]))]
-        if not alike:
-            assert i in stages[1], i
-    left = set(stages[1])
-    assert before * 0.7 < len(left) < before
+    left = [i for i in sorted(texts) if verdicts[i]["kept"]]
+    groups = groups_by_hand([(i, texts[i]) for i in left])
+    once = {i for i, low in groups.items() if i == low}
+    assert len(left) * 0.7 < len(once) < len(left)
     index = decontaminate.WindowIndex([(r["item_id"], r["text"]) for r in bench.collect()])
-    left = {i for i in left if not index.scan(texts[i])[1]}
+    left = {i for i in once if not index.scan(texts[i])[1]}
     assert {r["doc_id"] for r in packed} == left
     scanner, lib = secret_scan.Scanner(), tokens.WordEncoder(tokens.tokenizer_path("word_bpe_49k.json"))
     sizes = Counter()
@@ -342,19 +410,6 @@ def test_pipeline_against_single_stages(spark, small):
     assert any(scanner.spans(texts[i]) for i in left)
 
 
-def test_dedup_stage_against_brute_force(spark, small):
-    from urank.llm import quality_rules
-    from urank.llm.common import load
-
-    rows = quality_rules.passed(load(spark, small, "documents"))
-    want = groups_by_hand([(r["doc_id"], r["text"]) for r in rows.collect()])
-    kept = {r["doc_id"] for r in simhash.one_of_each_group(rows).collect()}
-    lowest = {i for i, low in want.items() if i == low}
-    assert not lowest - kept, "removed without a partner of similarity 0.8"
-    assert not kept - lowest, "kept beside a partner of similarity 0.8"
-    assert len(lowest) < len(want)
-
-
 def test_stages_take_odd_rows(spark):
     import corpus_pipeline
 

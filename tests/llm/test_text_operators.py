@@ -27,14 +27,14 @@ def brute_contamination(text, items, window=10):
             for at in range(len(words) - size + 1):
                 if words[at : at + size] == own[k : k + size]:
                     hit.update(range(at, at + size))
-                    ids.add(str(item_id))
+                    ids.add("" if item_id is None else str(item_id))
     return len(words), len(hit), len(ids), hashlib.sha256(",".join(sorted(ids)).encode()).hexdigest()
 
 
 def test_contamination(spark, monkeypatch):
     rnd = random.Random(3)
     items = [(k, " ".join(rnd.choice("a b c d e f".split()) for _ in range(rnd.choice([1, 3, 9, 10, 14, 30])))) for k in range(2, 12)]
-    items += [(1, None), (20, ""), (21, "!!"), (22, items[4][1]), (23, "Straße ÉTÉ 中文 été"), (24, prose(7, 25))]
+    items += [(1, None), (20, ""), (21, "!!"), (None, items[5][1]), (7, prose(7, 12)), (22, items[4][1]), (23, "Straße ÉTÉ 中文 été"), (24, prose(7, 25))]
     rows = [(k, " ".join(rnd.choice("a b c d e f G".split()) for _ in range(80)) + (" " + rnd.choice(items[:10])[1].upper() if k % 3 == 0 else ""), "en", "s", 0) for k in range(100, 130)]
     rows += [r for r in odd_rows() if r[0] not in (7, 9)] + [(200, "So: straße, été 中文 ÉTÉ; Straße été 中文 été", "de", "s", 0), (201, prose(7, 25) + " more", "en", "s", 0), (202, prose(8, 25), "en", "s", 0)]
     bench = spark.createDataFrame(items, "item_id long, text string")
@@ -56,6 +56,14 @@ def test_contamination(spark, monkeypatch):
     kept = decontaminate.decontaminated(df, bench)
     assert kept.columns == df.columns
     assert sorted(str(r["doc_id"]) for r in kept.collect()) == sorted(str(r["doc_id"]) for r in got if not r["contaminated"])
+    # the same in several lists, items of one list cut into parts
+    want = sorted(map(str, got))
+    for size in (200, 60):
+        monkeypatch.setattr(decontaminate, "SHARD_BYTES", size)
+        assert len(list(decontaminate.shards(bench, 10))) > 2
+        assert sorted(map(str, decontaminate.contamination(with_clashes(df), bench).collect())) == want
+    assert sorted(str(r["doc_id"]) for r in decontaminate.decontaminated(with_clashes(df), bench).collect()) == sorted(str(r["doc_id"]) for r in got if not r["contaminated"])
+    monkeypatch.undo()
     assert decontaminate.contamination(empty(spark), bench).count() == 0
     assert decontaminate.contamination(df, bench.limit(0)).where("contaminated").count() == 0
 
@@ -101,8 +109,24 @@ def test_hot_source_of_junk_does_not_hide_itself(spark):
     df = docs(spark, rows)
     kept = {r["doc_id"] for r in quality_rules.passed(df).collect()}
     assert kept == set(range(200))
-    assert quality_rules.robust_references(df).where("ref_none_ > 0.3").count() == 1
-    assert quality_rules.robust_references(empty(spark)).count() == 0
+    refs = quality_rules.references(df).collect()
+    assert len(refs) == 1 and refs[0]["ref_none_"] > 0.3
+    # stored references: verdicts do not depend on what else is judged
+    stored = spark.createDataFrame(refs, quality_rules.references(df).schema)
+    alone = by_id(quality_rules.quality_rules(docs(spark, rows[-3:] + rows[:3]), stored))
+    assert [alone[r[0]]["kept"] for r in rows[-3:] + rows[:3]] == [False] * 3 + [True] * 3
+    assert quality_rules.references(empty(spark)).count() == 0
+
+
+def test_languages_without_a_shipped_list(spark):
+    rows = [(k, prose(k, 150), lang, f"s{k % 3}", 0) for lang, first in (("xx", 0), (None, 500), ("", 1000)) for k in range(first, first + 60)]
+    junk = " ".join(f"{random.Random(k).choice('bcdfg')}u{k % 37}mp" for k in range(300))
+    rows += [(2000, junk, "xx", "s0", 0), (2001, junk, None, "s0", 0), (2002, junk, "", "s0", 0), (2003, junk, "yy", "s0", 0)]
+    lists = {r["lang_"]: r["list_"] for r in quality_rules.word_lists(docs(spark, rows)).collect()}
+    assert set(lists) == {"1xx", "0", "1", "1yy"} and {"the", "of", "and"} <= set(lists["1xx"]) & set(lists["0"]) & set(lists["1"])
+    found = by_id(quality_rules.quality_rules(docs(spark, rows)))
+    assert [found[k]["kept"] for k in (2000, 2001, 2002, 2003)] == [False, False, False, True]  # of the last language there is too little
+    assert all(found[r[0]]["kept"] for r in rows[:-4])
 
 
 def test_divergence_rejects_junk_and_keeps_prose(spark):
@@ -209,7 +233,7 @@ def test_classifier_learns_what_it_may(spark):
         labels.append((k, int(good), 0))
     marks = spark.createDataFrame([*labels, (None, 1, 0), (3, None, 0), (3, labels[3][1], 0)], "doc_id long, quality int, toxic int")
     df = docs(spark, rows + odd_rows())
-    got = quality_classifier.classify(with_clashes(df), marks).collect()
+    got = quality_classifier.classify(with_clashes(df), marks.withColumn("label", F.lit("clash")).withColumn("text", F.lit("clash"))).collect()
     assert len(got) == len(rows) + len(odd_rows())
     for r in got:
         assert 0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.5)
@@ -221,6 +245,10 @@ def test_classifier_learns_what_it_may(spark):
     flipped = marks.withColumn("quality", F.when(quality_classifier.held_out(), 1 - F.col("quality")).otherwise(F.col("quality")))
     again = {r["doc_id"]: r["score"] for r in quality_classifier.classify(df, flipped).collect()}
     assert all(again[r["doc_id"]] == r["score"] for r in got)
+    # rows that repeat an id do not weigh more
+    many = df.union(df.where("doc_id % 3 = 0")).union(df.where("doc_id % 3 = 0"))
+    tripled = {r["doc_id"]: r["score"] for r in quality_classifier.classify(many, marks).collect()}
+    assert all(tripled[r["doc_id"]] == r["score"] for r in got if r["doc_id"] is not None)
     one_class = quality_classifier.classify(df, marks.where("quality = 1")).head()
     assert one_class["score"] > 0.99
     assert quality_classifier.classify(df, marks.limit(0)).head()["score"] == 0.5
@@ -274,9 +302,26 @@ def test_extraction_on_held_out_pages(spark):
     assert all(r["n_chars"] == len(r["text"]) for r in got)
     assert next(r for r in got if r["page_id"] == 2)["text"] == ""
     assert next(r for r in got if r["page_id"] == 6)["text"].count("\n") == 2999
+    assert next(r for r in got if r["page_id"] == 4)["text"] == "plain words only"
     assert html_extract.extract(df.limit(0)).count() == 0
 
 
+#: Written by hand, in layouts that the generator of training pages does not make.
+HAND_PAGES = [
+    ("<title>T</title><h2>On tides</h2><p>The sea comes in twice a day, and it goes out again.</p><p>So it has been for a long time, as far as anyone can tell.</p>", "On tides\nThe sea comes in twice a day, and it goes out again.\nSo it has been for a long time, as far as anyone can tell."),
+    ("<html><head><meta charset=utf-8><title>T</title><link rel=x><p>An open head ends where the first paragraph of the text begins.</p><p>The second one follows it.</p>", "An open head ends where the first paragraph of the text begins.\nThe second one follows it."),
+    ("<html><head><title>T</title>Words right after the title end the head as well, and they are read.", "Words right after the title end the head as well, and they are read."),
+    ("<html><head></head><body><nav><a href=/>Home</a> <a href=/b>Blog</a></nav><p>A page without any container still has its paragraphs, this one for example.</p><p>They are its text, and there is a second one here.</p><footer>&copy; 2020 Someone</footer></body></html>", "A page without any container still has its paragraphs, this one for example.\nThey are its text, and there is a second one here."),
+    ("Only a line of text, nothing else.", "Only a line of text, nothing else."),
+]
+
+
+def test_extraction_of_plain_pages():
+    model = html_extract.train()
+    for page, text in HAND_PAGES:
+        assert html_extract.main_text(page, model) == text
+
+
 def test_viterbi_finds_the_best_path():
     import itertools
 

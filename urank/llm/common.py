@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -31,9 +32,11 @@ def pick(df: DataFrame, *names: str) -> DataFrame:
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """The shared folder that the cluster names; a local one only where none is named, as in tests."""
+    """The shared folder that the cluster names.  A folder of this machine serves only where everything runs on it."""
     if spark.sparkContext.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None)
+        if named is None and not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(named or tempfile.mkdtemp(prefix="urank-checkpoint-"))
 
 
@@ -47,7 +50,28 @@ def checkpointed(df: DataFrame) -> DataFrame:
     ensure_checkpoint_dir(spark)
     path = f"{spark.sparkContext.getCheckpointDir().rstrip('/')}/step-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    step = spark.read.schema(df.schema).parquet(path)
+    step.step_path_ = path
+    return step
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    """Remove a folder of any store that Spark can write."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def release(*steps: DataFrame) -> None:
+    """Delete the files of steps (made by ``checkpointed``) that nothing will read again."""
+    for step in steps:
+        path = step.__dict__.pop("step_path_", None)
+        if path is not None:
+            delete(step.sparkSession, path)
+
+
+def small(df: DataFrame, most: int) -> DataFrame:
+    """The table marked for broadcast if it has at most ``most`` rows; else as it is, for a shuffled join."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
 
 
 def map_rows(df: DataFrame, schema: T.StructType, make: Callable[[], Callable[..., list]]) -> DataFrame:

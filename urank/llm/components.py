@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from urank.llm.common import checkpointed
+from urank.llm.common import checkpointed, release
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -24,16 +24,20 @@ def components(links: DataFrame) -> DataFrame:
     live = checkpointed(links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
     while not live.isEmpty():
         both = live.union(live.select("b", "a"))
-        parents = both.groupBy("a").agg(F.min("b").alias("low")).select(F.col("a").alias("root"), F.least("a", "low").alias("parent"))
+        parents = checkpointed(both.groupBy("a").agg(F.min("b").alias("low")).select(F.col("a").alias("root"), F.least("a", "low").alias("parent")))
         # follow parents to the end, twice as far each time: a sorted chain folds up in one round
         while True:
             onward = parents.select(F.col("root").alias("parent"), F.col("parent").alias("next"))
-            jumped = checkpointed(parents.join(onward, "parent").select("root", "parent", "next"))
-            parents = jumped.select("root", F.col("next").alias("parent"))
-            if jumped.where("next <> parent").isEmpty():
+            jumped = checkpointed(parents.join(onward, "parent").select("root", F.col("next").alias("parent"), (F.col("next") != F.col("parent")).alias("moved")))
+            release(parents)
+            parents = jumped
+            if jumped.where("moved").isEmpty():
                 break
-        roots = checkpointed(roots.join(parents, "root", "left").select("node", F.coalesce("parent", "root").alias("root")))
+        parents = jumped.select("root", "parent")
+        before, roots = roots, checkpointed(roots.join(parents, "root", "left").select("node", F.coalesce("parent", "root").alias("root")))
         left, right = parents.toDF("a", "pa"), parents.toDF("b", "pb")
         moved = live.join(left, "a").select("b", "pa").join(right, "b").where("pa <> pb")
-        live = checkpointed(moved.select(F.least("pa", "pb").alias("a"), F.greatest("pa", "pb").alias("b")).distinct())
+        done, live = live, checkpointed(moved.select(F.least("pa", "pb").alias("a"), F.greatest("pa", "pb").alias("b")).distinct())
+        release(before, done, jumped)
+    release(live)
     return roots

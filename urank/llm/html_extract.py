@@ -10,8 +10,8 @@ Text rules: character references are decoded once; white space inside a block be
 are joined by one line feed in page order.  Scripts, styles, titles, templates, comments and other elements whose
 content is not shown have no blocks.
 
-Edge cases: a null or empty page gives an empty text; unclosed elements end with the page; stray end tags are ignored; a
-page without mark-up is one block; repeated rows are extracted alike; very long pages are parsed in one pass, with memory
+Edge cases: a null or empty page gives an empty text; unclosed elements end with the page, and a head ends at the first
+thing that it can't hold; stray end tags are ignored; a page without mark-up is one block of main text; repeated rows are extracted alike; very long pages are parsed in one pass, with memory
 in proportion to the page.
 """
 
@@ -33,6 +33,8 @@ HIDDEN = frozenset("script style title noscript template textarea select option
 RAW = ("script", "style", "title", "textarea", "noscript", "iframe", "template", "svg")
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var br wbr img".split())
+#: Elements that a head holds; any other, and any text, ends a head that is still open.
+IN_HEAD = frozenset("base basefont bgsound link meta title noscript noframes style script template".split())
 #: Elements that an opening block-level tag ends when they are still open.
 ENDS_EARLY = frozenset(("p", "h1", "h2", "h3", "h4", "h5", "h6"))
 ALONE = {"li": ("ul", "ol", "menu"), "dt": ("dl",), "dd": ("dl",), "tr": ("table",), "td": ("tr", "table"), "th": ("tr", "table")}
@@ -112,6 +114,8 @@ def blocks(page: str | None) -> list[Block]:
 
     def add(raw: str) -> None:
         nonlocal linked, bold
+        if raw and stack and stack[-1][0] == "head" and not raw.isspace():
+            close(len(stack) - 1)
         if hidden or not raw:
             return
         text = html.unescape(raw) if "&" in raw else raw
@@ -129,6 +133,8 @@ def blocks(page: str | None) -> list[Block]:
         if name is None:
             continue
         name = name.lower()
+        if stack and stack[-1][0] == "head" and not m[2] and name not in IN_HEAD:
+            close(len(stack) - 1)
         if name in INLINE:
             if name == "a":
                 in_link = 0 if m[2] else 1
@@ -156,8 +162,6 @@ def blocks(page: str | None) -> list[Block]:
                     break
         if name in VOID or m[4].endswith("/"):
             continue
-        if name == "body":  # a head without an end tag ends here
-            close(0)
         stack.append((name, _hints(m[4]) if m[4].strip() else ()))
         hidden += name in HIDDEN
     add(page[at:])
@@ -305,7 +309,9 @@ class Chain:
 
 #: Marks main text in generated pages; it is stripped before training.
 _MARK = "\x02"
-TRAINING_PAGES = 240
+TRAINING_PAGES = 300
+#: Part of the generated pages whose article stands in no telling element.
+PLAIN_SHARE = 0.2
 
 
 def labelled_pages(count: int = TRAINING_PAGES, seed: int = 11) -> list[str]:
@@ -337,7 +343,7 @@ def labelled_pages(count: int = TRAINING_PAGES, seed: int = 11) -> list[str]:
     def sure(*names: str) -> str:
         return rnd.choice((f' class="{rnd.choice(names)}"', f' id="{rnd.choice(names)}"', f' class="{rnd.choice(names)} {word()}"'))
 
-    def main() -> str:
+    def main(plain: bool) -> str:
         out = [f"<h1>{_MARK}{words(2, 10)}</h1>"] if rnd.random() < 0.85 else []
         for _ in range(rnd.randint(1, 14)):
             kind = rnd.random()
@@ -358,6 +364,8 @@ def labelled_pages(count: int = TRAINING_PAGES, seed: int = 11) -> list[str]:
             else:  # an advert between paragraphs
                 out.append(f"<{(t := rnd.choice(('div', 'aside')))}{sure('ad', 'advert', 'promo', 'sponsored')}>{prose()}</{t}>")
         body, kind = "".join(out), rnd.random()
+        if plain:  # no element tells where the article is
+            return body
         if kind < 0.6:
             return f"<article{attr('post', 'entry')}>{body}</article>"
         if kind < 0.8:
@@ -385,7 +393,11 @@ def labelled_pages(count: int = TRAINING_PAGES, seed: int = 11) -> list[str]:
         tail, head = after(), before()
         if rnd.random() < 0.25 and tail:
             head.append(tail.pop(rnd.randrange(len(tail))))
-        middle = main()
+        plain = rnd.random() < PLAIN_SHARE
+        if plain and rnd.random() < 0.4:  # bare paragraphs, or text without mark-up
+            made.append(rnd.choice((f"{_MARK}{prose()}", main(True), f"<html><body>{main(True)}")))
+            continue
+        middle = main(plain)
         if rnd.random() < 0.3:
             middle = f"<div{attr('wrapper', 'page', 'container')}>{middle}</div>"
         close = "" if rnd.random() < 0.1 else "</body></html>"

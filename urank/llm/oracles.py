@@ -22,39 +22,46 @@ from dw left join covered on dw.doc_id = covered.doc_id left join found on dw.do
 
 
 def _quality_rules() -> str:
+    """For tables whose languages all have a shipped word list; no row has another language here."""
     r = quality_rules
     space = r"\x20\x09-\x0D"
     one = [c.removesuffix("+").replace("'", "''") for c in r.CLASSES]
     counts = [f"len(regexp_extract_all(t, '{c}'))" for c in one]
     rest = f"length(t) - ({' + '.join(counts)})"
-    lists = " ".join(f"when '{k}' then [{', '.join(repr(w) for w in ws)}]" for k, ws in r.COMMON_WORDS.items())
-    js = "sqrt(sum((case when p > 0 then p * log2(p / ((p + q) / 2)) else 0 end + case when q > 0 then q * log2(q / ((p + q) / 2)) else 0 end) / 2))"
+    lists = " ".join(f"when '1{k}' then [{', '.join(repr(w) for w in ws)}]" for k, ws in r.COMMON_WORDS.items())
+    js = "sqrt(greatest(0, sum((case when p > 0 then p * log2(p / ((p + q) / 2)) else 0 end + case when q > 0 then q * log2(q / ((p + q) / 2)) else 0 end) / 2)))"
     return f"""
-with d as (select doc_id, coalesce(text, '') as t, coalesce(lang, '') as lang from documents),
+with d as (select doc_id, coalesce(text, '') as t, case when lang is null then '0' else '1' || lang end as lang, case when source is null then '0' else '1' || source end as source from documents),
 b as (select *, regexp_extract_all(t, '[^{space}]+') as w, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^{space}]')) as lines,
              [{', '.join(counts)}, {rest}] as c, case lang {lists} else []::varchar[] end as common from d),
 wins as (select doc_id, p, array_to_string(w[p:p + {r.REPEAT_WINDOW - 1}], ' ') as k from (select doc_id, w, unnest(range(1, len(w) - {r.REPEAT_WINDOW - 2})) as p from b where len(w) >= {r.REPEAT_WINDOW})),
 again as (select doc_id, p from (select *, count(*) over (partition by doc_id, k) as n from wins) where n > 1),
 repeated as (select doc_id, count(distinct q) as n from (select doc_id, unnest(range(p, p + {r.REPEAT_WINDOW})) as q from again) group by doc_id),
-each_word as (select doc_id, lang, x from (select doc_id, lang, unnest(w) as x, common from b) where list_contains(common, x)),
-known as (select doc_id, lang, x as bin, count(*)::double as n from each_word group by all),
-word_bins as (select * from known union all
-  select b.doc_id, b.lang, '*', len(b.w) - coalesce(s.n, 0) from b left join (select doc_id, sum(n) as n from known group by 1) s on b.doc_id = s.doc_id),
-class_bins as (select doc_id, lang, generate_subscripts(c, 1)::varchar as bin, unnest(c)::double as n from b),
-bins as (select 'w' as kind, * from word_bins union all select 'c', * from class_bins),
-ref as (select kind, lang, bin, sum(n) as n, sum(sum(n)) over (partition by kind, lang) as total from bins group by kind, lang, bin),
+base as (select b.*, length(t) as n_chars, len(w)::bigint as n_words, (length(t) - c[2])::bigint as word_chars, c[{r.SYMBOLS + 1}]::bigint as n_symbols,
+  (len(lines) - len(list_distinct(lines)))::bigint as n_dup_lines, coalesce(repeated.n, 0)::bigint as n_repeat_words from b left join repeated on b.doc_id = repeated.doc_id),
+told as (select *, n_words < {r.MIN_WORDS} or 100 * n_repeat_words > {r.MAX_REPEAT_PERCENT} * n_words as base_failed from base),
+listed as (select doc_id, lang, source, base_failed, x as bin, len(list_filter(w, lambda y: y = x)) as n from (select *, unnest(common) as x from told)),
+bins as (
+  select 'w' as kind, doc_id, lang, source, base_failed, bin, n from listed union all
+  select 'w', t.doc_id, t.lang, t.source, t.base_failed, '*', len(t.w) - coalesce(l.n, 0) from told t left join (select doc_id, sum(n) as n from listed group by 1) l on t.doc_id = l.doc_id union all
+  select 'c', doc_id, lang, source, base_failed, generate_subscripts(c, 1)::varchar, unnest(c) from told),
+large as (select lang, source from bins where kind = 'c' and not base_failed group by lang, source having sum(n) >= {r.GUARD_REFERENCE}),
+parts as (
+  select kind, lang, part, bin, sum(n) as n, sum(sum(n)) over (partition by kind, lang, part) as total
+  from (select bins.*, large.source as part from bins left join large using (lang, source) where not base_failed) group by kind, lang, part, bin),
+enough as (select lang, part from parts where kind = 'c' group by lang, part having sum(n) >= {r.GUARD_REFERENCE}),
+ref as (
+  select kind, lang, bin, n, sum(n) over (partition by kind, lang) as total
+  from (select kind, lang, bin, quantile_disc(floor(n / total * {r.PARTS}::double)::bigint, 0.5) as n
+        from parts join enough on parts.lang = enough.lang and parts.part is not distinct from enough.part group by kind, lang, bin)),
 own as (select kind, doc_id, lang, bin, n, sum(n) over (partition by kind, doc_id) as total from bins),
-docs as (select distinct kind, doc_id, lang, total from own where total > 0),
-pair as (select docs.kind, docs.doc_id, coalesce(own.n, 0) / docs.total as p, ref.n / ref.total as q
-  from docs join ref on ref.kind = docs.kind and ref.lang = docs.lang and ref.total > 0 left join own on own.kind = docs.kind and own.doc_id = docs.doc_id and own.bin = ref.bin),
+pair as (select kind, doc_id, n / total as p, ref.n / ref.total as q from own join (select kind as rk, lang as rl, bin as rb, n, total from ref) ref on rk = kind and rl = lang and rb = bin where own.total > 0 and ref.total > 0),
 js as (select kind, doc_id, {js} as dist from pair group by kind, doc_id),
-base as (select b.doc_id, b.lang, length(t) as n_chars, len(w)::bigint as n_words, (length(t) - c[2])::bigint as word_chars, c[{r.SYMBOLS + 1}]::bigint as n_symbols,
-  (len(lines) - len(list_distinct(lines)))::bigint as n_dup_lines, coalesce(repeated.n, 0)::bigint as n_repeat_words from b left join repeated on b.doc_id = repeated.doc_id),
-told as (select *, n_words < {r.MIN_WORDS} or 100 * n_repeat_words > {r.MAX_REPEAT_PERCENT} * n_words as base_failed from base)
+none as (select lang, {js} as dist from (select lang, case when bin = '*' then 1.0::double else 0.0::double end as p, n / total as q from ref where kind = 'w') group by lang)
 select told.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-  not base_failed and not (coalesce((select max(total) from ref where ref.kind = 'c' and ref.lang = told.lang), 0) >= {r.GUARD_REFERENCE}
-    and (n_chars >= {r.GUARD_CHARS} and coalesce(jc.dist, 0) > {r.MAX_CLASS_DISTANCE}::double or n_words >= {r.GUARD_WORDS} and coalesce(jw.dist, 0) > {r.MAX_WORD_DISTANCE}::double)) as kept
-from told left join js jc on jc.kind = 'c' and jc.doc_id = told.doc_id left join js jw on jw.kind = 'w' and jw.doc_id = told.doc_id
+  not base_failed and not (coalesce(n_chars >= {r.GUARD_CHARS} and jc.dist > {r.MAX_CLASS_DISTANCE}::double, false)
+    or coalesce(n_words >= {r.GUARD_WORDS} and jw.dist > none.dist * {r.WORD_PART}::double, false)) as kept
+from told left join js jc on jc.kind = 'c' and jc.doc_id = told.doc_id left join js jw on jw.kind = 'w' and jw.doc_id = told.doc_id left join none on none.lang = told.lang
 """
 
 

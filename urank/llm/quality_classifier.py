@@ -6,8 +6,8 @@ The trees are complete binary trees kept in flat arrays (feature, threshold, lea
 batch down a tree one level at a time with numpy.
 
 Edge cases: a null or empty text has all statistics zero and is scored; without usable labels, or with one class only,
-the score is the share of label 1 (0.5 without any label); repeated label rows count once, the highest label winning; a
-null doc_id is not held out.
+the score is the share of label 1 (0.5 without any label); repeated label rows count once, the highest label winning; of
+rows that repeat a doc_id one is learned from, chosen by its text, and all are scored; a null doc_id is not held out.
 """
 
 from __future__ import annotations
@@ -142,7 +142,8 @@ def train(documents: DataFrame, labels: DataFrame, target: str = "quality", samp
     """Fit on a bounded sample of labelled documents outside the held-out third."""
     known = pick(labels, "doc_id", target).where(F.col(target).isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out())
     known = known.groupBy("doc_id").agg(F.max(target).alias("label")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
-    rows = pick(documents, "doc_id", "text").join(F.broadcast(known), "doc_id")  # sample_rows rows at most
+    rows = pick(documents, "doc_id", "text").join(F.broadcast(known), "doc_id")  # sample_rows ids at most, each with any number of rows
+    rows = rows.groupBy("doc_id").agg(F.min_by("text", F.xxhash64("text")).alias("text"), F.max("label").alias("label"))  # one row for an id
 
     def make():
         return lambda ids, texts, ys: [(i, float(y), statistics(t).tobytes()) for i, t, y in zip(ids, texts, ys, strict=True)]

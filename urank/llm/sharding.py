@@ -5,12 +5,13 @@ with a seeded phase for each source; all rows are sorted by fractional rank, and
 ``shards`` runs whose counts differ by one at most (law ``rows``).  Every run then holds each source in its proportion, to
 within a row or two.
 
-Neither ranking needs one task: ranks come from counts in hash-range (or rank-range) buckets, running sums over the small
-table of counts, and a window inside a bucket.  Buckets grow in number with the rows, so a bucket stays small even if one
+Neither ranking needs one task: ranks come from counts in hash-range (or rank-range) buckets, running sums in two levels
+over the small table of counts, and a window inside a bucket.  Buckets grow in number with the rows, so a bucket stays small even if one
 source holds most rows; the phase spreads sources of few rows.
 
 Edge cases: a null text has size 1 and the checksum of no bytes; rows with a null source form one stratum; repeated rows
-are placed each; an empty table gives no rows.
+are placed each; rows of equal text are placed by their own ids, so a group of them spreads over shards like any rows; an
+empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -24,6 +25,8 @@ SHARDS = 16
 SEED = 20_240_501
 #: Rows in a bucket, on average: a source gets as many buckets as its rows ask for.
 BUCKET_ROWS = 1_000
+#: Buckets in a run.
+RUN = 1_000
 #: Row counts of so many sources are broadcast; those of more are joined by source.
 MAX_BROADCAST_SOURCES = 100_000
 _UNIT = float(1 << 53)
@@ -38,14 +41,26 @@ def _ranked(df: DataFrame, strata: list[str], place: str, ties: list[str], rows:
     """Add rank_ (from 0) by ``place`` (in [0, 1]) inside each stratum of so many ``rows``, without gathering one in a task."""
     buckets = F.floor(rows / BUCKET_ROWS) + 1
     df = df.withColumn("bucket_", F.least(F.floor(F.col(place) * buckets), buckets - 1))
-    counts = df.groupBy(*strata, "bucket_").agg(F.count("*").alias("n_"))
-    before = Window.partitionBy(*strata) if strata else Window.partitionBy(F.lit(0))
-    offsets = counts.withColumn("before_", F.coalesce(F.sum("n_").over(before.orderBy("bucket_").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    offsets = _before(df.groupBy(*strata, "bucket_").agg(F.count("*").alias("n_")), strata)
     if strata:  # else rows may stay dealt by stratum alone, and one stratum can hold most of them
         df = df.repartition(*strata, "bucket_")
     inside = Window.partitionBy(*strata, "bucket_").orderBy(place, *ties)
     local = df.withColumn("local_", F.row_number().over(inside) - 1)
-    return local.join(offsets.drop("n_"), [*strata, "bucket_"]).withColumn("rank_", F.col("before_") + F.col("local_")).drop("bucket_", "local_", "before_")
+    return local.join(offsets, [*strata, "bucket_"]).withColumn("rank_", F.col("before_") + F.col("local_")).drop("bucket_", "local_", "before_")
+
+
+def _before(counts: DataFrame, strata: list[str]) -> DataFrame:
+    """Per bucket the rows of the buckets before it (before_), in two levels: runs of buckets, then buckets of a run.
+
+    One task then sees a run's buckets, or one stratum's runs, which are a thousandth of a thousandth of its rows.
+    """
+    counts = counts.withColumn("run_", F.floor(F.col("bucket_") / RUN))
+    earlier = lambda by, order: Window.partitionBy(*by).orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
+    runs = counts.groupBy(*strata, "run_").agg(F.sum("n_").alias("all_"))
+    runs = runs.withColumn("runs_before_", F.coalesce(F.sum("all_").over(earlier(strata or [F.lit(0)], "run_")), F.lit(0)))
+    inside = counts.withColumn("in_run_", F.coalesce(F.sum("n_").over(earlier([*strata, "run_"], "bucket_")), F.lit(0)))
+    joined = inside.join(runs.drop("all_"), [*strata, "run_"])
+    return joined.select(*strata, "bucket_", (F.col("runs_before_") + F.col("in_run_")).alias("before_"))
 
 
 def shard(documents: DataFrame, shards: int = SHARDS) -> DataFrame:

@@ -1,43 +1,44 @@
-"""SimHash near-duplicates with a multi-index over fingerprint segments.
+"""SimHash near-duplicates by multi-index hashing.
 
 Fingerprint: bit-wise majority of the XXH64 hashes (seed 42) of a text's word shingles, repeats included.
 
-Search: a fingerprint is cut into ``segments`` parts, and within each part the Hamming ball of half the wanted distance
-(one bit for a distance of two) is enumerated, the other parts kept.  Both of two fingerprints at distance two or less
-enumerate a common key - the one half-way between them - so looking keys up in one table finds every link, and because
-only fingerprints within one bit of a key enumerate it, a key holds at most 65 distinct fingerprints, however large a
-group of near copies is.  Within a key each member is linked to the smallest one after the whole distance is verified;
-any two members are within two bits, so that star loses no link's connection and no group is expanded into pairs.
+Search: a fingerprint is cut into ``segments`` parts, and there is a table for each part, keyed by that part's bits.  Of
+two fingerprints within ``distance`` bits one part at least differs in distance // segments bits or fewer, so every
+fingerprint enumerates the Hamming ball of that radius around each of its parts, looks the values up in the part's table
+and verifies the whole distance of what it meets (parts are all that a table's key says, so most of a bucket's members
+may fail).
+
+A bucket that holds over ``CROWD`` distinct fingerprints is not looked up.  A pair that is missed for that reason has both
+ends in crowded buckets, since each end looks up the other's.  Such fingerprints are linked exactly another way: by whole
+fingerprints half-way between two.  Only fingerprints within half the distance of a key enumerate it, so a key holds few
+members however large a group of near copies is, and a star inside the key connects all of them.
 
 Edge cases: a null, empty or wordless text has fingerprint zero and is linked like any other; a text of fewer words
 than a shingle is one shingle; rows with equal ids or texts share a fingerprint; a null doc_id gets the component of its
-group.
+group; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 from functools import reduce
+from itertools import combinations
 
 import numpy as np
-import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from urank.llm.common import SLICE_ROWS, checkpointed, fields, map_rows, pick, utf8
+from urank.llm.common import checkpointed, fields, map_rows, pick, release, utf8
 from urank.llm.components import components
 
 SHINGLE = 3
 SEED = 42
-DISTANCE = 2
+DISTANCE, SEGMENTS = 2, 2
 #: Words that are held as separate objects at once.
 PIECE_WORDS_BYTES = 4 << 20
-#: A hash is common if so many texts of one in COMMON_PART have it as a key; at most MAX_COMMON are kept.
-COMMON_PART, COMMON_TEXTS, MAX_COMMON = 4, 8, 100_000
-#: Nodes to be looked up by a broadcast; beyond that they are joined.
-MAX_BROADCAST_NODES = 1_000_000
+#: Distinct fingerprints of a bucket that is looked up.
+CROWD = 64
 
 
 def _digests(text: str | None, shingle: int, seed: int) -> Iterator[bytes]:
@@ -66,32 +67,12 @@ def fingerprint(text: str | None, shingle: int = SHINGLE, seed: int = SEED) -> i
     """The signed 64-bit fingerprint of a text."""
     counts, n = np.zeros(64, dtype=np.int64), 0
     for made in _digests(text, shingle, seed):
-        counts_of, m = _bits(made)
-        counts += counts_of
-        n += m
+        bits = np.unpackbits(np.frombuffer(made, dtype=np.uint8)).reshape(-1, 64)
+        counts += bits.sum(axis=0, dtype=np.int64)
+        n += len(bits)
     return int.from_bytes(np.packbits(2 * counts > n).tobytes(), "big", signed=True)
 
 
-def sketch(text: str | None, shingle: int = 5, size: int = 128, seed: int = SEED) -> bytes:
-    """The ``size`` smallest distinct hashes of a text's shingles."""
-    low = np.zeros(0, dtype=">u8")
-    for made in _digests(text, shingle, seed):
-        low = np.unique(np.concatenate([low, np.frombuffer(made, dtype=">u8")]))[:size]
-    return low.tobytes()
-
-
-def resemblance(a: bytes, b: bytes, size: int) -> float:
-    """Share of common shingles of two texts, from their sketches: exact if both have at most ``size`` shingles."""
-    x, y = np.frombuffer(a, dtype=">u8"), np.frombuffer(b, dtype=">u8")
-    union = np.union1d(x, y)[:size]
-    return float(np.isin(union, np.intersect1d(x, y)).mean()) if len(union) else 1.0
-
-
-def _bits(digests: bytes) -> tuple[np.ndarray, int]:
-    bits = np.unpackbits(np.frombuffer(digests, dtype=np.uint8)).reshape(-1, 64)
-    return bits.sum(axis=0, dtype=np.int64), len(bits)
-
-
 def fingerprints(documents: DataFrame, shingle: int = SHINGLE, seed: int = SEED) -> DataFrame:
     """Per document: doc_id, fp (signed long)."""
 
@@ -101,205 +82,70 @@ def fingerprints(documents: DataFrame, shingle: int = SHINGLE, seed: int = SEED)
     return map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", fp="long"), make)
 
 
-def segment_keys(fp: Column, segments: int) -> Column:
-    """The fingerprint and, for each segment, its one-bit neighbours inside that segment."""
-    width = 64 // segments
-    balls = [F.array(*(fp.bitwiseXOR(F.lit(_signed(1 << (s * width + b)))) for b in range(width))) for s in range(segments)]
-    return F.concat(F.array(fp), *balls)
-
-
-def _signed(mask: int) -> int:
-    return mask - (1 << 64) if mask >> 63 else mask
-
-
-def links(distinct_fps: DataFrame, segments: int = 4) -> DataFrame:
-    """Star links (a, b) among distinct fingerprints (column fp) at Hamming distance two or less."""
-    keyed = distinct_fps.select("fp", F.explode(segment_keys(F.col("fp"), segments)).alias("key"))
+def ball(width: int, radius: int) -> list[int]:
+    """All patterns of ``width`` bits with at most ``radius`` set, as signed 64-bit numbers."""
+    masks = [sum(1 << b for b in bits) for k in range(radius + 1) for bits in combinations(range(width), k)]
+    return [m - (1 << 64) if m >> 63 else m for m in masks]
+
+
+def segment_values(fp: Column, segments: int, radius: int) -> Column:
+    """Table keys (value and part in one number) of every value within ``radius`` bits of the fingerprint's parts."""
+    edges = [64 * k // segments for k in range(segments + 1)]
+    parts = []
+    for k, (low, high) in enumerate(zip(edges, edges[1:], strict=False)):
+        value = F.shiftrightunsigned(fp, low).bitwiseAND(F.lit((1 << (high - low)) - 1))
+        parts.append(F.transform(F.array(*(F.lit(m).cast("long") for m in ball(high - low, radius))), _keyed(value, k)))
+    return F.concat(*parts)
+
+
+def _keyed(value: Column, part: int):
+    return lambda mask: F.shiftleft(value.bitwiseXOR(mask), 6).bitwiseOR(F.lit(part).cast("long"))
+
+
+def links(distinct_fps: DataFrame, segments: int = SEGMENTS, distance: int = DISTANCE) -> DataFrame:
+    """Links (a, b) among distinct fingerprints (column fp) that connect all pairs within ``distance`` bits."""
+    if not 2 <= segments <= 64:
+        raise ValueError("a fingerprint has 2 to 64 segments")
+    table = distinct_fps.select("fp", F.explode(segment_values(F.col("fp"), segments, 0)).alias("key"))
+    asked = distinct_fps.select(F.col("fp").alias("p"), F.explode(segment_values(F.col("fp"), segments, distance // segments)).alias("key"))
+    crowded = checkpointed(table.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > CROWD).select("key"))
+    any_crowd = not crowded.isEmpty()
+    met = asked.join(table.join(crowded, "key", "left_anti") if any_crowd else table, "key")
+    found = met.where((F.col("p") != F.col("fp")) & (F.bit_count(F.col("p").bitwiseXOR(F.col("fp"))) <= distance))
+    found = found.select(F.least("p", "fp").alias("a"), F.greatest("p", "fp").alias("b"))
+    if any_crowd:
+        found = found.union(half_way_links(table.join(crowded, "key", "left_semi").select("fp").distinct(), distance))
+    return found.distinct()
+
+
+def half_way_links(distinct_fps: DataFrame, distance: int = DISTANCE) -> DataFrame:
+    """Star links (a, b) among fingerprints by whole keys half-way between two: exact, with few members to a key."""
+    near = distance // 2
+    around = ball(64, distance - near)
+    one = lambda m: F.struct(F.col("fp").bitwiseXOR(m).alias("key"), (F.bit_count(m) <= near).alias("near"))
+    keyed = distinct_fps.select("fp", F.inline(F.transform(F.array(*(F.lit(m).cast("long") for m in around)), one)))
     bucket = Window.partitionBy("key")
-    found = keyed.withColumn("low", F.min("fp").over(bucket)).where("low <> fp")
-    return found.where(F.bit_count(F.col("fp").bitwiseXOR(F.col("low"))) <= DISTANCE).select(F.col("low").alias("a"), F.col("fp").alias("b")).distinct()
-
-
-def shingle_set(text: str | None, shingle: int = 5, seed: int = SEED) -> bytes:
-    """All distinct hashes of a text's shingles, in rising order."""
-    return np.unique(np.frombuffer(b"".join(_digests(text, shingle, seed)), dtype=">u8").astype("<u8")).tobytes()
-
-
-def alike(a: bytes, b: bytes, similarity: float) -> bool:
-    """Whether two whole shingle sets have at least ``similarity`` of their union in common."""
-    x, y = np.frombuffer(a, dtype="<u8"), np.frombuffer(b, dtype="<u8")
-    if min(len(x), len(y)) < similarity * max(len(x), len(y)) - 1e-9:
-        return False
-    common = len(np.intersect1d(x, y, assume_unique=True))
-    return common >= similarity * (len(x) + len(y) - common) - 1e-9
-
-
-def parity_bits(hashes: bytes) -> bytes:
-    """For each value of the low bits of a set's hashes, whether an odd number has it: a bit for each hash or more."""
-    x = np.frombuffer(hashes, dtype="<u8")
-    width = max(64, 1 << (len(x) - 1).bit_length()) if len(x) else 64
-    return np.packbits(np.bincount((x & np.uint64(width - 1)).astype(np.int64), minlength=width) & 1).tobytes()
-
-
-def may_be_alike(a: bytes, b: bytes, n: int, similarity: float) -> bool:
-    """False only if two sets of ``n`` hashes together differ in too many: parities differ in no more places than sets do."""
-    x, y = sorted((np.frombuffer(a, dtype=np.uint8), np.frombuffer(b, dtype=np.uint8)), key=len)
-    y = np.bitwise_xor.reduce(y.reshape(-1, len(x)), axis=0)
-    return int(np.bitwise_count(x ^ y).sum()) <= (1 - similarity) / (1 + similarity) * n + 1e-9
-
-
-def _signed_id(data: bytes) -> int:
-    return int.from_bytes(xxhash.xxh64_digest(data, SEED), "big", signed=True)
-
-
-def prefix_keys(sets: DataFrame, similarity: float, common: np.ndarray | None = None) -> DataFrame:
-    """(key, node, n): each set's first n - ceil(similarity * n) + 1 hashes in one order that all sets share.
-
-    Two sets that have ``similarity`` of their union in common share one of these.  Hashes in ``common`` (sorted) come
-    last, so that passages of many texts are hardly ever keys.  Any choice of ``common`` finds the same pairs.
-    """
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for at in range(0, batch.num_rows, SLICE_ROWS):
-                part = batch.slice(at, SLICE_ROWS)
-                keys, nodes, counts = [], [], []
-                for node, data in zip(part.column("node").to_pylist(), part.column("hashes"), strict=True):
-                    ordered = np.frombuffer(data.as_buffer(), dtype="<u8")
-                    n = len(ordered)
-                    if not n:
-                        continue
-                    if common is not None and len(common):
-                        near = np.minimum(np.searchsorted(common, ordered), len(common) - 1)
-                        ordered = ordered[np.argsort(common[near] == ordered, kind="stable")]
-                    first = ordered[: n - math.ceil(similarity * n - 1e-9) + 1]
-                    keys.append(first)
-                    nodes.append(np.full(len(first), node, dtype=np.int64))
-                    counts.append(np.full(len(first), n, dtype=np.int64))
-                if keys:
-                    yield pa.RecordBatch.from_arrays([np.concatenate(keys).view(np.int64), np.concatenate(nodes), np.concatenate(counts)], names=["key", "node", "n"])
-
-    return sets.select("node", "hashes").mapInArrow(run, "key long, node long, n long")
-
-
-def _common(sets: DataFrame, similarity: float) -> np.ndarray:
-    """Hashes that are keys of many texts.  A part of the texts is enough: this changes the cost of the search, not its result."""
-    seen = prefix_keys(sets.where(F.pmod("node", F.lit(COMMON_PART)) == 0), similarity)
-    often = seen.groupBy("key").count().where(F.col("count") >= COMMON_TEXTS).orderBy(F.desc("count"), "key").limit(MAX_COMMON).collect()
-    return np.sort(np.array([r["key"] for r in often], dtype=np.int64).view(np.uint64))
-
-
-def set_links(by_doc: DataFrame, similarity: float) -> DataFrame:
-    """Links (a, b) among nodes (columns node, hashes, bits) that connect the same nodes as all pairs of the wanted similarity.
-
-    Candidates are the pairs that share a prefix key; each is verified on the whole sets.  A large group is not expanded:
-    first each member of a key meets the smallest, then one that differs from key to key, and last come all pairs of a key
-    whose ends are not connected yet.  Only pairs whose link would change nothing are never looked at.
-    """
-    keyed = prefix_keys(by_doc, similarity, _common(by_doc, similarity)).groupBy("key", "node").agg(F.max("n").alias("n"))
-    keyed = keyed.withColumn("m", F.count("*").over(Window.partitionBy("key"))).where("m > 1").drop("m")
-    keyed = checkpointed(keyed)
-    bits = by_doc.select("node", "bits").join(keyed.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("bits").alias("bits"))
-    bits = checkpointed(bits)
-
-    def prefilter():
-        return lambda xs, ys, ns, bx, by: [(x, y) for x, y, n, p, q in zip(xs, ys, ns, bx, by, strict=True) if may_be_alike(p, q, n, similarity)]
-
-    def verify():
-        return lambda xs, ys, sx, sy: [(x, y) for x, y, p, q in zip(xs, ys, sx, sy, strict=True) if alike(p, q, similarity)]
-
-    def verified(pairs: DataFrame) -> DataFrame:
-        near = pairs.where((F.col("o.node") != F.col("n_.node")) & (F.least("o.n", "n_.n") >= similarity * F.greatest("o.n", "n_.n") - 1e-9))
-        near = near.select(F.least("o.node", "n_.node").alias("a"), F.greatest("o.node", "n_.node").alias("b"), (F.col("o.n") + F.col("n_.n")).alias("n")).distinct()
-        both = near.join(bits.toDF("a", "ba"), "a").join(bits.toDF("b", "bb"), "b").select("a", "b", "n", "ba", "bb")
-        close = checkpointed(map_rows(both, fields(a="long", b="long"), prefilter))
-        nodes = checkpointed(close.select(F.col("a").alias("node")).union(close.select("b")).distinct())
-        # a broadcast saves the shuffle of all sets
-        held = by_doc.join(F.broadcast(nodes) if nodes.count() <= MAX_BROADCAST_NODES else nodes, "node", "left_semi")
-        sets = checkpointed(held.groupBy("node").agg(F.min("hashes").alias("hashes")))
-        both = close.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
-        return checkpointed(map_rows(both.select("a", "b", "sa", "sb"), fields(a="long", b="long"), verify))
-
-    own = F.struct("node", "n")
-    bucket = Window.partitionBy("key")
-    found = verified(keyed.select(own.alias("o"), F.min(own).over(bucket).alias("n_")))
-    placed = _placed(keyed, found)
-    varied = F.min_by(F.struct("node", "n", "label"), F.xxhash64("node", "key")).over(bucket)
-    near = placed.select(F.struct("node", "n", "label").alias("o"), varied.alias("n_")).where("o.label <> n_.label")
-    found = checkpointed(found.union(verified(near)))
-    placed = _placed(keyed, found)
-    # of two members that are not connected one at least is outside the key's main group
-    main = placed.groupBy("key").agg(F.max(F.struct("size", "label")).alias("main"))
-    odd = placed.join(main, "key").where("label <> main.label").select("key", F.struct("node", "n").alias("o"), "label")
-    rest = odd.join(placed.select("key", F.struct("node", "n").alias("n_"), F.col("label").alias("other")), "key").where("label <> other")
-    return found.union(verified(rest))
-
-
-def _placed(keyed: DataFrame, found: DataFrame) -> DataFrame:
-    """The keyed nodes with their label and its size so far, of those keys whose members are not all connected."""
-    roots = components(found).toDF("node", "label")
-    sized = roots.join(roots.groupBy("label").agg(F.count("*").alias("size")), "label")
-    own = keyed.join(sized, "node", "left").select("key", "node", "n", F.coalesce("label", "node").alias("label"), F.coalesce("size", F.lit(1)).alias("size"))
-    bucket = Window.partitionBy("key")
-    mixed = own.withColumn("low", F.min("label").over(bucket)).withColumn("high", F.max("label").over(bucket)).where("low <> high")
-    return checkpointed(mixed.drop("low", "high"))
+    met = keyed.withColumn("low", F.min(F.when(F.col("near"), F.col("fp"))).over(bucket)).where("low <> fp")
+    met = met.where(F.bit_count(F.col("fp").bitwiseXOR(F.col("low"))) <= distance)
+    return met.select(F.least("low", "fp").alias("a"), F.greatest("low", "fp").alias("b"))
 
 
-def _labelled(by_doc: DataFrame, lowest: DataFrame, found: DataFrame) -> DataFrame:
-    """Fingerprint and component of every document, from links among fingerprints."""
+def near_duplicates(documents: DataFrame, segments: int = SEGMENTS, distance: int = DISTANCE, shingle: int = SHINGLE) -> DataFrame:
+    """Per document: doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable)."""
+    by_doc = checkpointed(fingerprints(documents, shingle))
+    lowest = by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"))
+    found = checkpointed(links(checkpointed(lowest.select("fp")), segments, distance))
     roots = components(found).toDF("fp", "root")
+    release(found)
     labelled = lowest.join(roots, "fp", "left").select("fp", "low_id", F.coalesce("root", "fp").alias("root"))
     per_root = labelled.groupBy("root").agg(F.min("low_id").alias("component_id"))
     of_fp = labelled.join(per_root, "root").select("fp", "component_id")
     return by_doc.join(of_fp, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def near_duplicates(documents: DataFrame, segments: int = 4) -> DataFrame:
-    """Per document: doc_id, fingerprint (16 hex digits), component_id (smallest doc_id reachable)."""
-    by_doc = checkpointed(fingerprints(documents))
-    lowest = by_doc.groupBy("fp").agg(F.min("doc_id").alias("low_id"))
-    return _labelled(by_doc, lowest, checkpointed(links(lowest.select("fp"), segments)))
-
-
-def similar_groups(documents: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """Per document: doc_id, component_id (smallest doc_id reachable) over all pairs of which at least ``similarity`` of the
-    distinct shingles are alike.
-
-    A node is a distinct shingle set: texts of equal sets have similarity one, and no others are grouped unverified.
-    """
-
-    def make():
-        def step(ids, texts):
-            sets = [shingle_set(t, shingle) for t in texts]
-            return [(i, _signed_id(s), s, parity_bits(s)) for i, s in zip(ids, sets, strict=True)]
-
-        return step
-
-    by_doc = checkpointed(map_rows(pick(documents, "doc_id", "text"), fields(doc_id="long", node="long", hashes="binary", bits="binary"), make))
-    roots = components(set_links(by_doc.select("node", "hashes", "bits"), similarity)).toDF("node", "root")
-    lowest = by_doc.groupBy("node").agg(F.min("doc_id").alias("low_id"))
-    labelled = lowest.join(roots, "node", "left").select("node", "low_id", F.coalesce("root", "node").alias("root"))
-    of_node = labelled.join(labelled.groupBy("root").agg(F.min("low_id").alias("component_id")), "root").select("node", "component_id")
-    return by_doc.select("doc_id", "node").join(of_node, "node").select("doc_id", "component_id")
-
-
-def one_of_each_group(documents: DataFrame) -> DataFrame:
-    """The documents, with their own columns, whose doc_id is the smallest of its group of similar texts.
-
-    Of rows with an equal doc_id one stays.  A row without a doc_id can't be told from others and stays.
-    """
-    groups = checkpointed(similar_groups(documents))
-    drop = groups.where("doc_id <> component_id").select("doc_id").distinct()
-    kept = documents.join(drop, "doc_id", "left_anti").select(*documents.columns)
-    if groups.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
-        return kept
-    first = kept.withColumn("row_", F.row_number().over(Window.partitionBy("doc_id").orderBy("text")))
-    return first.where("doc_id is null or row_ = 1").select(*documents.columns)
-
-
-def brute_force(rows: list[tuple[int, str | None]]) -> dict[int, tuple[str, int]]:
+def brute_force(rows: list[tuple[int, str | None]], distance: int = DISTANCE, shingle: int = SHINGLE) -> dict[int, tuple[str, int]]:
     """Reference on small inputs: every pair is compared."""
-    fps = [fingerprint(t) for _, t in rows]
+    fps = [fingerprint(t, shingle) for _, t in rows]
     group = list(range(len(rows)))
 
     def top(i: int) -> int:
@@ -307,7 +153,7 @@ def brute_force(rows: list[tuple[int, str | None]]) -> dict[int, tuple[str, int]
 
     for i in range(len(rows)):
         for j in range(i):
-            if ((fps[i] ^ fps[j]) & (2**64 - 1)).bit_count() <= DISTANCE:
+            if ((fps[i] ^ fps[j]) & (2**64 - 1)).bit_count() <= distance:
                 group[top(i)] = top(j)
     low = reduce(lambda d, i: d | {top(i): min(d.get(top(i), rows[i][0]), rows[i][0])}, range(len(rows)), {})
     return {rows[i][0]: (f"{fps[i] & (2**64 - 1):016x}", low[top(i)]) for i in range(len(rows))}

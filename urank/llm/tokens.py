@@ -8,8 +8,9 @@ closed by their bytes, not their rows.
 Where a boundary is not safe (a special token's string, a literal word mark, a vocabulary whose pieces span words) the
 whole text goes to the library.
 
-Edge cases: a null text is empty; an empty text has no tokens; very long texts are read some megabytes at a time;
-repeated rows are counted alike.
+Edge cases: a null text is empty; an empty text has no tokens; very long texts are read some megabytes at a time, but a
+text without a single space between two other characters is one piece; repeated rows are counted alike; an empty table
+gives no rows.
 """
 
 from __future__ import annotations
@@ -113,7 +114,7 @@ class PieceCounter:
                 continue
             for piece in text_pieces(text):
                 waiting.append((i, self._parts(piece)))
-                held += len(piece)
+                held += len(piece) if piece.isascii() else len(utf8(piece))
                 if held >= BATCH_BYTES:
                     self._add(waiting, totals)
                     waiting, held = [], 0
