@@ -6,6 +6,7 @@ import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from pathlib import PurePosixPath
 
 import pyarrow as pa
@@ -52,9 +53,31 @@ def checkpointed(df: DataFrame) -> DataFrame:
     df.write.parquet(path)
     step = spark.read.schema(df.schema).parquet(path)
     step.step_path_ = path
+    for made in _recorders:
+        made.append(step)
     return step
 
 
+_recorders: list[list[DataFrame]] = []
+
+
+@contextmanager
+def recorded_steps() -> Iterator[list[DataFrame]]:
+    """The steps that are made inside."""
+    made: list[DataFrame] = []
+    _recorders.append(made)
+    try:
+        yield made
+    finally:
+        _recorders.remove(made)
+
+
+def release_unread(steps: list[DataFrame], by: DataFrame) -> None:
+    """Delete the files of those steps that a table does not read."""
+    read = by.inputFiles()
+    release(*(s for s in steps if not any(s.__dict__.get("step_path_", "/").split(":")[-1] in f for f in read)))
+
+
 def delete(spark: SparkSession, path: str) -> None:
     """Remove a folder of any store that Spark can write."""
     at = spark._jvm.org.apache.hadoop.fs.Path(path)

@@ -52,10 +52,10 @@ parts as (
 enough as (select lang, part from parts where kind = 'c' group by lang, part having sum(n) >= {r.GUARD_REFERENCE}),
 ref as (
   select kind, lang, bin, n, sum(n) over (partition by kind, lang) as total
-  from (select kind, lang, bin, quantile_disc(floor(n / total * {r.PARTS}::double)::bigint, 0.5) as n
-        from parts join enough on parts.lang = enough.lang and parts.part is not distinct from enough.part group by kind, lang, bin)),
+  from (select kind, parts.lang as lang, bin, quantile_disc(floor(n / total * {r.PARTS}::double)::bigint, 0.5) as n
+        from parts join enough on parts.lang = enough.lang and parts.part is not distinct from enough.part group by kind, parts.lang, bin)),
 own as (select kind, doc_id, lang, bin, n, sum(n) over (partition by kind, doc_id) as total from bins),
-pair as (select kind, doc_id, n / total as p, ref.n / ref.total as q from own join (select kind as rk, lang as rl, bin as rb, n, total from ref) ref on rk = kind and rl = lang and rb = bin where own.total > 0 and ref.total > 0),
+pair as (select kind, doc_id, own.n / own.total as p, ref.n / ref.total as q from own join (select kind as rk, lang as rl, bin as rb, n, total from ref) ref on rk = kind and rl = lang and rb = bin where own.total > 0 and ref.total > 0),
 js as (select kind, doc_id, {js} as dist from pair group by kind, doc_id),
 none as (select lang, {js} as dist from (select lang, case when bin = '*' then 1.0::double else 0.0::double end as p, n / total as q from ref where kind = 'w') group by lang)
 select told.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
