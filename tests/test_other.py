@@ -87,6 +87,35 @@ def test_generated_instances_stay_in_their_ball(spark, family, dim):
     assert q.count() == 30 and q.select("query_id").distinct().count() == 3
 
 
+def test_laws_of_generated_instances(spark):
+    centre = spark.createDataFrame([(k, [0.0, 0.0, 0.0]) for k in range(40)], "object_id long, coords array<double>")
+    for dim in (2, 3):
+        at = centre.withColumn("coords", F.slice("coords", 1, dim))
+        # distances to the first instance follow the law, between nothing and the farthest point of the ball
+        inst = datagen.instances(at, 200, 1.0, "zipf", dim)
+        rows = [(r["object_id"], r["instance_id"], r["coords"]) for r in inst.collect()]
+        anchor = {o: c for o, i, c in rows if i == 1}
+        shares = sorted(math.dist(c, anchor[o]) / (1 + math.hypot(*anchor[o])) for o, i, c in rows if i > 1)
+        limits = datagen.zipf_limits(datagen.ZIPF_Z, datagen.ZIPF_BINS)
+        for part in (0.1, 0.25, 0.5, 0.75):
+            assert abs(sum(x <= part for x in shares) / len(shares) - limits[int(part * datagen.ZIPF_BINS) - 1]) < 0.02
+        # a normal law cut off at the edge: nothing is piled up there
+        lengths = [math.hypot(*r["coords"]) for r in datagen.instances(at, 400, 1.0, "normal", dim).collect()]
+        assert max(lengths) < 1 and sum(x > 0.999 for x in lengths) <= 2
+        mean = math.sqrt(2) * math.gamma((dim + 1) / 2) / math.gamma(dim / 2) * datagen.SIGMA_SHARE
+        assert abs(sum(lengths) / len(lengths) - mean) < 0.005
+
+
+def test_masses_of_cells():
+    cells = datagen.cell_masses(7, 2, "uniform")
+    assert abs(sum(w for _, _, w in cells) - 1e6) < 50
+    whole = [w for _, at, w in cells if math.hypot(*at) < 0.7]
+    assert abs(whole[0] / 1e6 - (2 / 7) ** 2 / math.pi) < 0.002
+    normal = {at: w for _, at, w in datagen.cell_masses(7, 2, "normal")}
+    phi = lambda x: math.erf(x / datagen.SIGMA_SHARE / math.sqrt(2)) / 2
+    assert abs(normal[(0.0, 0.0)] / 1e6 - (2 * phi(1 / 7)) ** 2) < 0.002
+
+
 def test_continuous_objects(spark):
     params = datagen.uniform_centres(spark, 4, 2).withColumn("radius", F.lit(0.1)).withColumn("family", F.when(F.col("object_id") % 2 == 0, "normal").otherwise("uniform"))
     for inst in (datagen.sample_continuous(params, 50), datagen.discretise(params, 9)):
@@ -118,7 +147,10 @@ def test_leaf_model_orders_scores_as_measured(spark):
         refine.refine(nodes, refine.point_nodes(q), 5, score, log=log)
         probed[score] = sum(r["probed"] for r in log.accesses().collect())
     assert probed["median"] <= probed["expected"]
-    assert probed["expected"] <= sum(r["probed"] for r in baselines.full_scan_accesses(nodes, q, 5, 8).collect()) * 2
+    kept = prune.region_filter(nodes.where("level = 0"), prune.as_boxes(q), 5)
+    assert probed["expected"] <= sum(r["probed"] for r in baselines.full_scan_accesses(kept, 8).collect()) * 2
+    table = log.table()
+    assert table.where("round > 0 and (candidates > contributors or active > candidates)").count() == 0
     nodes.unpersist()
     inst.unpersist()
 
@@ -141,6 +173,8 @@ def test_points_are_read_from_text(spark, tmp_path):
     (tmp_path / "p.csv").write_text("id,x0,x1\n1,0.5,2\n2,oops,1\n3,1,1\n")
     (tmp_path / "p.json").write_text('{"id": 1, "x0": 0.5, "x1": 2}\n{"id": 4, "x0": 1}\nnot json\n')
     assert sorted(r["object_id"] for r in io.read_points(spark, str(tmp_path / "p.csv"), "csv", 2).collect()) == [1, 3]
+    left = spark.read.text(str(tmp_path / "p.csv")).count() - 1 - 2
+    assert io.malformed_points(spark, str(tmp_path / "p.csv"), "csv", 2).count() == left > 0
     assert [r["object_id"] for r in io.read_points(spark, str(tmp_path / "p.json"), "json", 2).collect()] == [1]
 
 
@@ -194,7 +228,7 @@ def test_entry_module(spark, small):
     assert entry.entry(spark).count() > 0
     names, oracles = entry.queries(), entry.oracle_sql()
     assert set(oracles) <= set(names)
-    region = prune.region_filter(prune.build_regions(fixtures.compact(spark, small)), point(spark, 0.5, 0.5), 10)
+    region = prune.filter_intervals(prune.region_intervals(prune.build_regions(fixtures.compact(spark, small)), point(spark, 0.5, 0.5)), 10)
     assert region.where("is_candidate").count() >= 10
 
 
@@ -213,3 +247,46 @@ def test_queries_agree_with_sql(spark, small):
         cursor = con.execute(catalogue.ORACLES[name])
         at = [[d[0] for d in cursor.description].index(c) for c in columns]
         assert got == sorted(str([r[i] for i in at]) for r in cursor.fetchall()), name
+
+
+@pytest.mark.parametrize("name", ["W2", "W5", "W8", "W10", "W12"])
+def test_workloads(spark, small, name):
+    from urank.plans import workloads
+
+    rows = workloads.as_table(spark, small, name).collect()
+    assert rows
+    if name == "W2":
+        assert {r["score"] for r in rows} == {"expected", "median"} and all(r["measured"] >= 0 and r["model"] > 0 for r in rows)
+    if name == "W5":
+        assert {r["method"] for r in rows} == set(workloads.ALL[1:]) and all(r["sec"] > 0 and r["cpu_sec"] >= 0 for r in rows)
+        assert all(r["input_rows"] > 0 for r in rows)
+    if name == "W8":
+        best = [r["precision"] for r in rows if r["s"] == 12]
+        assert all(0 <= r["precision"] <= 1 for r in rows) and sum(best) / len(best) > 0.5
+    if name == "W10":
+        assert len(rows) == 2 * 2 * 3
+
+
+def test_intermediate_folders_need_to_be_shared(monkeypatch):
+    class Context:
+        master = "spark://somewhere:7077"
+
+        def getCheckpointDir(self):
+            return None
+
+    class Session:
+        sparkContext = Context()
+        conf = {}
+
+    with pytest.raises(ValueError, match="share"):
+        io.ensure_checkpoint_dir(Session())
+
+
+def test_finished_steps_are_deleted(spark):
+    import os
+
+    step = io.materialised(spark.range(5))
+    path = step.step_path_.removeprefix("file:")
+    assert os.path.isdir(path) and step.count() == 5
+    io.release(step, spark.range(1))
+    assert not os.path.exists(path)

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tests.helpers import objects, point, random_spec, rows_of
-from urank.operators import approx, exact, index, prune, ranks, refine, uncertain_query, worlds
+from urank.operators import approx, exact, index, ranks, refine, uncertain_query, worlds
 from urank.plans import cost, metrics
 from urank.sources import fixtures, io
 
@@ -20,7 +20,7 @@ def test_two_worlds_by_hand(spark):
     assert got == {1: 0.0, 2: 1.5, 3: 2.0, 4: 2.5}
     ranked = ranks.world_ranks(drawn, point(spark, 0))
     first = spark.createDataFrame([(0, o, a, b) for o, a, b in ((1, 0.0, 1.0), (2, 1.0, 2.0), (3, 1.0, 3.0), (4, 1.0, 3.0))], "query_id long, object_id long, rmin0 double, rmax0 double")
-    at_two = {r["object_id"]: (r["rmin"], r["rmax"]) for r in approx.bounds_at_depth(ranked, first, 2).collect()}
+    at_two = {r["object_id"]: (r["rmin"], r["rmax"]) for r in approx.bounds_at_depth(ranked.where("rank_ < 2"), first, 2, 2).collect()}
     assert at_two[2] == (1.5, 1.5)  # inside [1, 1.5], and closed
     near = approx.nearest_stream(drawn, point(spark, 0), 2)
     assert near.count() == 4
@@ -32,9 +32,14 @@ def test_depth_bounds_never_pass_the_estimate(spark):
     ranked = spark.createDataFrame(rows, "query_id long, world_id int, object_id long, instance_id long, rank_ double")
     first = ranked.select("query_id", "object_id").distinct().select("*", F.lit(0.0).alias("rmin0"), F.lit(9.0).alias("rmax0"))
     truth = {r["object_id"]: r["m"] for r in ranked.groupBy("object_id").agg(F.avg("rank_").alias("m")).collect()}
+    draws = ranked.drop("rank_")
+    medians = {r["object_id"]: r["score"] for r in ranks.median_rank_from_worlds(ranked).collect()}
     for depth in (1, 4, 7, 10):
-        for r in approx.bounds_at_depth(ranked, first, depth).collect():
+        seen = ranked.where(F.col("rank_") < depth)
+        for r in approx.bounds_at_depth(seen, first, depth, 3).collect():
             assert r["rmin"] - 1e-9 <= truth[r["object_id"]] <= r["rmax"] + 1e-9
+        for r in approx.bounds_at_depth(seen, first, depth, 3, draws).collect():
+            assert r["rmin"] - 1e-9 <= medians[r["object_id"]] <= r["rmax"] + 1e-9
 
 
 @pytest.mark.parametrize("weighted", [False, True])
@@ -71,14 +76,21 @@ def test_error_shrinks_with_worlds_and_precision_is_high(spark):
 
 @pytest.mark.parametrize("score", ["expected", "median"])
 def test_stepwise_equals_one_pass(spark, score):
-    spec = {o: [(1, [o * 0.7 + 0.1 * i, 0.0]) for i in range(6)] for o in range(25)}
+    spec = {o: [(1, [o * 0.7 + 0.1 * i, 0.0]) for i in range(6)] for o in range(40)}
     inst, q = objects(spark, spec), point(spark, 5, 0)
-    drawn, regions = worlds.sample_worlds(inst, 40).persist(), prune.build_regions(inst)
-    one = rows_of(approx.knn(drawn, q, 4, score, regions))
-    assert rows_of(approx.knn(drawn, q, 4, score, regions, depth_step=2)) == one
+    drawn, kept = worlds.sample_worlds(inst, 40).persist(), exact.contributors(inst, q, 4)
+    one = rows_of(approx.knn(drawn, q, 4, score, kept))
+    log = approx.StepLog()
+    assert rows_of(approx.knn(drawn, q, 4, score, kept, depth_step=2, log=log)) == one
+    assert log.steps[0]["objects_read"] < log.steps[0]["objects"] < 40 and log.steps[-1]["depth"] < 40
+    assert [x["objects_read"] for x in log.steps] == sorted(x["objects_read"] for x in log.steps)
     assert rows_of(approx.knn(drawn, q, 4, score)) == one
-    assert len(rows_of(approx.knn(drawn, q, 4, score, regions, pooled=True))) == 4
-    assert len(rows_of(approx.knn(drawn, q, 4, "median", regions, weight="distinct"))) == 4
+    assert len(rows_of(approx.knn(drawn, q, 4, score, kept, pooled=True))) == 4
+    assert len(rows_of(approx.knn(drawn, q, 4, "median", kept, weight="distinct"))) == 4
+    # the stream reads few objects and gives the ranks of all
+    near = approx.nearest_stream(drawn, q, 3, kept=kept)
+    want = ranks.world_ranks(drawn, q).where("rank_ < 3").select(near.columns)
+    assert near.exceptAll(want).count() == 0 and want.exceptAll(near).count() == 0
 
 
 def test_outside_worlds_are_checked(spark):
@@ -102,7 +114,7 @@ def test_uncertain_query_methods_agree(spark, score):
     nodes = index.build_pyramid(inst, 2).persist()
     for synchronised in (False, True):
         log = refine.RoundLog()
-        assert rows_of(uncertain_query.refined(nodes, inst, q, 4, score, synchronised, 2, log=log)) == want
+        assert rows_of(uncertain_query.refined(nodes, q, 4, score, synchronised, 2, log=log)) == want
     full = uncertain_query.per_instance(inst, q, 4, 12, score)
     assert [(r["object_id"], r["score"]) for r in full.orderBy("rank_no").collect()] == want
     nodes.unpersist()
@@ -124,7 +136,7 @@ def test_worlds_and_pyramids_can_be_kept(spark, tmp_path):
     assert io.read_worlds(spark, str(tmp_path / "w")).count() == drawn.count()
     assert io.read_worlds(spark, str(tmp_path / "w"), 20).exceptAll(drawn.where("world_id < 20")).count() == 0
     nodes = index.build_pyramid(inst, 2)
-    io.write_pyramid(index.with_cells(nodes), str(tmp_path / "p"))
+    io.write_pyramid(nodes, str(tmp_path / "p"))
     stored = io.read_pyramid(spark, str(tmp_path / "p"))
     assert stored.count() == nodes.count()
     plan = stored.where("level = 1")._jdf.queryExecution().executedPlan().toString()

@@ -63,6 +63,14 @@ def validate_instances(instances: DataFrame) -> DataFrame:
 
 
 def dimension(df: DataFrame, column: str = "coords") -> int:
-    """Number of coordinates, read from one row."""
-    row = df.select(F.size(column)).head()
-    return 0 if row is None else row[0]
+    """Number of coordinates, read from one row; one for an empty table, where it does not matter."""
+    row = df.where(F.col(column).isNotNull()).select(F.size(column)).head()
+    return 1 if row is None else row[0]
+
+
+def checked(instances: DataFrame) -> DataFrame:
+    """The instances, if they are sound; else an error that names what is wrong with how many."""
+    problems = validate_instances(instances).collect()
+    if problems:
+        raise ValueError("; ".join(f"{r['problem']}: {r['n']}" for r in sorted(problems)))
+    return instances

@@ -7,26 +7,38 @@ from pyspark.sql import functions as F
 
 from urank.model import DECIMALS
 from urank.operators import exact, index, prune, ranks, worlds
+from urank.sources.io import materialised
 
 
-def full_scan_knn(instances: DataFrame, queries: DataFrame, k: int, score: str = "expected", metric: str = "l2") -> DataFrame:
-    """Region filter, then every instance of every contributor is read and scored, with no further pruning."""
-    method = exact.expected_rank_knn if score == "expected" else exact.median_rank_knn
-    return method(instances, queries, k, True, metric)
+def full_scan_knn(instances: DataFrame, queries: DataFrame, k: int, score: str = "expected", metric: str = "l2", phi: tuple[int, int] = (1, 2), kept: DataFrame | None = None) -> DataFrame:
+    """The plain exact technique on the objects that the region filter leaves: every instance of every one is read, all
+    of them are scored, and nothing else is pruned.
+
+    Masses are gathered by distance into one table of distinct values, summed up along it, and looked up by every instance;
+    the own object's nearer mass is taken off.
+    """
+    kept = (exact.contributors(instances, queries, k, metric) if metric != "cosine" else None) if kept is None else kept
+    rows = materialised(exact.contributor_rows(instances, queries, kept, metric).withColumn("p_", ranks.share()))
+    n = rows.count() if kept is None else prune.rows_of_a_query(kept)
+    masses = rows.groupBy("query_id", "d").agg(F.sum("p_").alias("here_"))
+    table = ranks.prefix_sum(masses, ["query_id"], ["d"], {"upto_": F.col("here_")}, ranks.buckets_for(n))
+    table = table.select("query_id", "d", (F.col("upto_") - F.col("here_")).alias("before_"))
+    own = Window.partitionBy("query_id", "object_id").orderBy("d").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    own_before = F.sum("p_").over(own) - F.sum("p_").over(Window.partitionBy("query_id", "object_id", "d"))
+    ranked = rows.withColumn("own_", own_before).join(table, ["query_id", "d"]).withColumn("r", F.greatest(F.col("before_") - F.col("own_"), F.lit(0.0)))
+    return exact.rank_topk(ranks.expected_rank(ranked) if score == "expected" else ranks.median_rank(ranked, phi), k)
 
 
-def full_scan_accesses(nodes: DataFrame, queries: DataFrame, k: int, fanout: int = index.FANOUT, metric: str = "l2") -> DataFrame:
-    """Leaves that the full scan reads for each query: query_id, probed."""
-    kept = prune.region_filter(nodes.where("level = 0"), queries, k, metric)
-    leaves = nodes.where("level = 0").select("object_id", F.ceil(F.col("n_inst") / fanout).alias("leaves_"))
-    return kept.join(leaves, "object_id").groupBy("query_id").agg(F.sum("leaves_").cast("long").alias("probed"))
+def full_scan_accesses(kept: DataFrame, fanout: int = index.FANOUT) -> DataFrame:
+    """Leaves that the full scan reads for each query, from its contributors: query_id, probed."""
+    return kept.groupBy("query_id").agg(F.sum(F.ceil(F.col("n_inst") / fanout)).cast("long").alias("probed"))
 
 
-def enumerate_knn(instances: DataFrame, queries: DataFrame, k: int, score: str = "expected") -> DataFrame:
+def enumerate_knn(instances: DataFrame, queries: DataFrame, k: int, score: str = "expected", metric: str = "l2", phi: tuple[int, int] = (1, 2)) -> DataFrame:
     """By all possible worlds: ground truth for tiny data."""
     every, prob = worlds.enumerate_worlds(instances)
-    ranked = ranks.world_ranks(every, queries)
-    found = ranks.expected_rank_from_worlds(ranked, prob) if score == "expected" else ranks.median_rank_from_worlds(ranked, prob)
+    ranked = ranks.world_ranks(every, queries, metric)
+    found = ranks.expected_rank_from_worlds(ranked, prob) if score == "expected" else ranks.median_rank_from_worlds(ranked, prob, phi=phi)
     return exact.rank_topk(found, k)
 
 
@@ -38,11 +50,11 @@ def instance_ranks_bruteforce(rows: DataFrame) -> DataFrame:
     return joined.groupBy("query_id", "object_id", "instance_id", "w", "w_total").agg(F.coalesce(F.sum("p_"), F.lit(0.0)).alias("r"))
 
 
-def selfjoin_knn(instances: DataFrame, queries: DataFrame, k: int, score: str = "expected", metric: str = "l2") -> DataFrame:
+def selfjoin_knn(instances: DataFrame, queries: DataFrame, k: int, score: str = "expected", metric: str = "l2", phi: tuple[int, int] = (1, 2)) -> DataFrame:
     """By the definition: a range self-join over the contributors."""
-    rows = exact.contributor_rows(instances, queries, k, metric)
+    rows = exact.prepared(instances, queries, k, metric, True, 0, None, None)[0]
     ranked = instance_ranks_bruteforce(rows).join(rows.where("is_candidate").select("query_id", "object_id").distinct(), ["query_id", "object_id"], "left_semi")
-    return exact.rank_topk(ranks.expected_rank(ranked) if score == "expected" else ranks.median_rank(ranked), k)
+    return exact.rank_topk(ranks.expected_rank(ranked) if score == "expected" else ranks.median_rank(ranked, phi), k)
 
 
 def nn_probability_from_worlds(drawn: DataFrame, queries: DataFrame, k: int, metric: str = "l2") -> DataFrame:

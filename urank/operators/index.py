@@ -12,13 +12,18 @@ from pyspark.sql import functions as F
 from urank.functions.geometry import morton
 from urank.model import NODES, dimension
 from urank.operators.prune import build_regions
+from urank.sources.io import materialised
 
 FANOUT = 32
 
 
 def height(instances: DataFrame, fanout: int = FANOUT) -> int:
     """Number of the last level: that of instances."""
-    most = instances.groupBy("object_id").agg(F.count("*").alias("n")).agg(F.max("n")).head()[0] or 1
+    return levels_for(instances.groupBy("object_id").agg(F.count("*").alias("n")).agg(F.max("n")).head()[0] or 1, fanout)
+
+
+def levels_for(most: int, fanout: int) -> int:
+    """The same for an object of ``most`` instances."""
     levels, size = 1, fanout
     while size < most:
         levels, size = levels + 1, size * fanout
@@ -30,12 +35,21 @@ def build_pyramid(instances: DataFrame, fanout: int = FANOUT, max_level: int | N
 
     Inside an object instances are numbered along the Morton curve, so a node is a range of numbers.
     """
+    return pyramid(instances, fanout, build_regions(instances), max_level)[0]
+
+
+def pyramid(instances: DataFrame, fanout: int, regions: DataFrame, max_level: int | None = None) -> tuple[DataFrame, int]:
+    """The nodes over given regions, and the number of the last level."""
     dim = dimension(instances)
-    last = height(instances, fanout) if max_level is None else max_level
-    regions = build_regions(instances).select("object_id", "mbr_lo", "mbr_hi")
+    if max_level is None:
+        most = regions.agg(F.max("n_inst")).head()[0] or 1
+        max_level = levels_for(most, fanout)
+    last = max_level
+    regions = regions.select("object_id", "mbr_lo", "mbr_hi")
     key = morton(F.col("coords"), F.col("mbr_lo"), F.col("mbr_hi"), dim)
     near = Window.partitionBy("object_id").orderBy("key_", "instance_id")
     numbered = instances.join(regions, "object_id").withColumn("key_", key).withColumn("node_id", F.row_number().over(near).cast("long") - 1)
+    numbered = materialised(numbered.select("object_id", "node_id", "coords", "w", "w_total"))  # every level is made from these
     level = numbered.select("object_id", "node_id", F.col("coords").alias("mbr_lo"), F.col("coords").alias("mbr_hi"), "w", "w_total", F.lit(1).cast("long").alias("n_inst"))
     out = _placed(level, last, fanout)
     for depth in range(last - 1, -1, -1):
@@ -47,19 +61,9 @@ def build_pyramid(instances: DataFrame, fanout: int = FANOUT, max_level: int | N
             .select("object_id", "node_id", F.array(*(f"lo{i}" for i in range(dim))).alias("mbr_lo"), F.array(*(f"hi{i}" for i in range(dim))).alias("mbr_hi"), "w", "w_total", "n_inst")
         )
         out = out.unionByName(_placed(level, depth, fanout))
-    return out
+    return out, last
 
 
 def _placed(level: DataFrame, depth: int, fanout: int) -> DataFrame:
     parent = F.expr(f"node_id div {fanout}") if depth > 1 else F.lit(0).cast("long")
     return level.withColumn("level", F.lit(depth)).withColumn("parent_id", parent).select(*NODES.names)
-
-
-def with_cells(nodes: DataFrame, bits: int = 8) -> DataFrame:
-    """Add the Morton cell of each object's centre, by which stored files are ordered."""
-    dim = dimension(nodes, "mbr_lo")
-    roots = nodes.where("level = 0").select("object_id", F.transform(F.arrays_zip("mbr_lo", "mbr_hi"), lambda b: (b["mbr_lo"] + b["mbr_hi"]) / 2).alias("centre_"))
-    ends = roots.agg(*(F.min(F.col("centre_")[i]).alias(f"lo{i}") for i in range(dim)), *(F.max(F.col("centre_")[i]).alias(f"hi{i}") for i in range(dim)))
-    box = ends.select(F.array(*(f"lo{i}" for i in range(dim))).alias("lo_"), F.array(*(f"hi{i}" for i in range(dim))).alias("hi_"))
-    cells = roots.crossJoin(F.broadcast(box)).select("object_id", morton(F.col("centre_"), F.col("lo_"), F.col("hi_"), dim, bits).alias("cell"))
-    return nodes.join(cells, "object_id")

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from urank.functions.geometry import box_box_distance
 from urank.model import dimension
 from urank.operators.ranks import few
+from urank.sources.io import materialised
 
 
 def build_regions(instances: DataFrame) -> DataFrame:
@@ -24,31 +25,34 @@ def as_boxes(queries: DataFrame) -> DataFrame:
 
 
 def region_intervals(regions: DataFrame, queries: DataFrame, metric: str = "l2") -> DataFrame:
-    """Least and greatest distance of every region to every query: query_id, object_id, d_lo, d_hi."""
+    """Least and greatest distance of every region to every query: query_id, object_id, n_inst, d_lo, d_hi.
+
+    Every region meets every query; ``region_index.region_filter`` looks at few of them.
+    """
     dim = dimension(regions, "mbr_lo")
     lo, hi = box_box_distance(F.col("mbr_lo"), F.col("mbr_hi"), F.col("q_lo"), F.col("q_hi"), dim, metric)
-    return regions.crossJoin(few(as_boxes(queries))).select("query_id", "object_id", lo.alias("d_lo"), hi.alias("d_hi"))
+    return regions.crossJoin(few(as_boxes(queries))).select("query_id", "object_id", "n_inst", lo.alias("d_lo"), hi.alias("d_hi"))
 
 
 def filter_intervals(found: DataFrame, k: int) -> DataFrame:
-    """Contributors among region intervals, with is_candidate.
+    """Contributors among region intervals, with is_candidate and the intervals' other columns.
 
     The k-th smallest greatest distance bounds the candidates; the greatest distance of a candidate bounds the objects that
     can be nearer than one.  Both thresholds are a row per query; the ranking keeps k rows of each partition and query
     before it shuffles.
     """
     kth = found.withColumn("n_", F.row_number().over(Window.partitionBy("query_id").orderBy("d_hi", "object_id"))).where(F.col("n_") <= k)
-    d_k = kth.groupBy("query_id").agg(F.max("d_hi").alias("d_k"))
-    with_k = found.join(F.broadcast(d_k), "query_id")
+    with_k = found.join(kth.groupBy("query_id").agg(F.max("d_hi").alias("d_k")), "query_id")
     d_f = with_k.where("d_lo <= d_k").groupBy("query_id").agg(F.max("d_hi").alias("d_f"))
-    return with_k.join(F.broadcast(d_f), "query_id").where("d_lo <= d_f").select("query_id", "object_id", "d_lo", "d_hi", (F.col("d_lo") <= F.col("d_k")).alias("is_candidate"))
+    kept = with_k.join(d_f, "query_id").where("d_lo <= d_f")
+    return kept.withColumn("is_candidate", F.col("d_lo") <= F.col("d_k")).drop("d_k", "d_f")
 
 
 def region_filter(regions: DataFrame, queries: DataFrame, k: int, metric: str = "l2") -> DataFrame:
-    """Contributors of every query: query_id, object_id, d_lo, d_hi, is_candidate."""
-    return filter_intervals(region_intervals(regions, queries, metric), k)
+    """Contributors of every query, stored: query_id, object_id, n_inst, d_lo, d_hi, is_candidate."""
+    return materialised(filter_intervals(materialised(region_intervals(regions, queries, metric)), k))
 
 
-def contributing(rows: DataFrame, kept: DataFrame) -> DataFrame:
-    """Rows (query_id, object_id, ...) of contributors, with is_candidate."""
-    return rows.join(kept.select("query_id", "object_id", "is_candidate"), ["query_id", "object_id"])
+def rows_of_a_query(kept: DataFrame) -> int:
+    """Instances that the contributors of one query have, for the query with most."""
+    return kept.groupBy("query_id").agg(F.sum("n_inst").alias("n")).agg(F.max("n")).head()[0] or 0

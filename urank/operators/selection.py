@@ -8,20 +8,26 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from urank.operators import ranks
+
 #: Bounds must differ by more than this to decide; closer ones wait for exact values.
 GUARD = 1e-9
 
 
-def _nth(df: DataFrame, keys: list[str], column: str, k: Column | int, name: str) -> DataFrame:
-    """The k-th smallest value per key; null if there are fewer.  ``k`` may be a column that is equal within a key."""
+def _nth(df: DataFrame, keys: list[str], column: str, k: Column | int, name: str, most: int) -> DataFrame:
+    """The k-th smallest value per key; null if there are fewer.
+
+    ``k`` may be a column that is equal within a key and at most ``most``: the ranking then keeps that many rows of each
+    key before it shuffles.
+    """
     ordered = df.withColumn("n_", F.row_number().over(Window.partitionBy(*keys).orderBy(column)))
-    return ordered.where(F.col("n_") == k).select(*keys, F.col(column).alias(name))
+    return ordered.where(F.col("n_") <= most).where(F.col("n_") == k).select(*keys, F.col(column).alias(name))
 
 
 def kth_candidates(intervals: DataFrame, keys: list[str], k: int) -> DataFrame:
     """Intervals that may hold the k-th smallest value: those that meet [k-th least left end, k-th least right end]."""
-    left, right = _nth(intervals, keys, "d_lo", k, "l_"), _nth(intervals, keys, "d_hi", k, "r_")
-    both = intervals.join(F.broadcast(left), keys).join(F.broadcast(right), keys)
+    left, right = _nth(intervals, keys, "d_lo", k, "l_", k), _nth(intervals, keys, "d_hi", k, "r_", k)
+    both = intervals.join(left, keys).join(right, keys)
     return both.where("d_lo <= r_ and d_hi >= l_").drop("l_", "r_")
 
 
@@ -45,20 +51,29 @@ def quantile_candidates(intervals: DataFrame, keys: list[str], phi: tuple[int, i
     return both.where("d_lo <= r_ and d_hi >= l_").drop("l_", "r_")
 
 
-def decide_topk(bounds: DataFrame, keys: list[str], k: int, guard: float = GUARD) -> DataFrame:
+def decide_topk(bounds: DataFrame, keys: list[str], k: int, guard: float = GUARD, rows: int | None = None) -> DataFrame:
     """Bounds (rmin, rmax, status) with status ``in``, ``out`` or ``open`` brought up to date.
 
     With j places left, an open object is in if its upper bound is below the (j+1)-th least lower bound of the open ones,
-    and out if its lower bound is above the j-th least upper bound.
+    and out if its lower bound is above the j-th least upper bound.  Few rows (their number, if it is known) are decided
+    by windows over a key; many are ranked in part before the shuffle, and the limits, a row for each key, joined.
     """
     bounds = bounds if "status" in bounds.columns else bounds.withColumn("status", F.lit("open"))
     is_open = F.col("status") == "open"
-    left = bounds.groupBy(*keys).agg((F.lit(k) - F.sum((F.col("status") == "in").cast("int"))).alias("left_"), F.sum(is_open.cast("int")).alias("open_"))
-    active = bounds.where(is_open).join(F.broadcast(left), keys)
-    low = _nth(active, keys, "rmin", F.col("left_") + 1, "low_")
-    high = _nth(active, keys, "rmax", F.col("left_"), "high_")
-    limits = left.join(low, keys, "left").join(high, keys, "left")
-    told = bounds.join(F.broadcast(limits), keys, "left")
+    left, open_ = F.lit(k) - F.sum((F.col("status") == "in").cast("int")), F.sum(is_open.cast("int"))
+    if rows is not None and rows <= ranks.BUCKET_ROWS:
+        whole = Window.partitionBy(*keys)
+        told = bounds.withColumns({"left_": F.lit(k) - F.sum((F.col("status") == "in").cast("int")).over(whole), "open_": open_.over(whole)})
+        told = told.withColumns({"a_": F.row_number().over(whole.orderBy(F.desc(is_open), "rmin")), "b_": F.row_number().over(whole.orderBy(F.desc(is_open), "rmax"))})
+        low = F.max(F.when(is_open & (F.col("a_") == F.col("left_") + 1), F.col("rmin"))).over(whole)
+        high = F.max(F.when(is_open & (F.col("b_") == F.col("left_")), F.col("rmax"))).over(whole)
+        told = told.withColumns({"low_": low, "high_": high}).drop("a_", "b_")
+    else:
+        limits = bounds.groupBy(*keys).agg(left.alias("left_"), open_.alias("open_"))
+        active = bounds.where(is_open).join(limits, keys)
+        limits = limits.join(_nth(active, keys, "rmin", F.col("left_") + 1, "low_", k + 1), keys, "left")
+        limits = limits.join(_nth(active, keys, "rmax", F.col("left_"), "high_", k), keys, "left")
+        told = bounds.join(limits, keys, "left")
     status = (
         F.when(~is_open, F.col("status"))
         .when(F.col("left_") <= 0, F.lit("out"))
@@ -70,11 +85,12 @@ def decide_topk(bounds: DataFrame, keys: list[str], k: int, guard: float = GUARD
     return told.withColumn("status", status).drop("left_", "open_", "low_", "high_")
 
 
-def max_overlap(intervals: DataFrame, keys: list[str]) -> DataFrame:
-    """The largest number of intervals that share a point."""
+def max_overlap(intervals: DataFrame, keys: list[str], buckets: int = 0) -> DataFrame:
+    """The largest number of intervals that share a point; a running sum over ends, which buckets spread over tasks."""
     ends = intervals.select(*keys, F.col("d_lo").alias("at"), F.lit(0).alias("kind"), F.lit(1).alias("step")).union(intervals.select(*keys, "d_hi", F.lit(1), F.lit(-1)))
-    depth = F.sum("step").over(Window.partitionBy(*keys).orderBy("at", "kind").rowsBetween(Window.unboundedPreceding, 0))
-    return ends.withColumn("depth", depth).groupBy(*keys).agg(F.max("depth").alias("t"))
+    # at one place all begin before any ends, so equal rows may count together
+    depth = ranks.prefix_sum(ends, keys, ["at", "kind"], {"depth": F.col("step")}, buckets)
+    return depth.groupBy(*keys).agg(F.max("depth").cast("long").alias("t"))
 
 
 def overlap_groups(intervals: DataFrame, keys: list[str]) -> DataFrame:
@@ -97,13 +113,18 @@ def overlap_groups(intervals: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def group_candidates(intervals: DataFrame, keys: list[str], k: int) -> DataFrame:
-    """Candidates of the overlap-group baseline: at most twice the largest overlap t.
+    """Candidates of the overlap-group baseline, from its t groups: at most two for each, so twice the largest overlap.
 
-    In order of right ends the first k intervals hold the k-th value's upper limit r; kept are the last t of them and those
-    of the others that begin at r or before.
+    In order of right ends the first k intervals hold the k-th value's upper limit r.  Of the others one in each group can
+    begin at or before r, since all such share the point r; so at most t values from there come before one of the first
+    k, and of those only the last t can be the k-th.
     """
-    t = max_overlap(intervals, keys)
-    ordered = intervals.withColumn("n_", F.row_number().over(Window.partitionBy(*keys).orderBy("d_hi", "object_id"))).join(F.broadcast(t), keys)
-    r = ordered.where(F.col("n_") == k).select(*keys, F.col("d_hi").alias("r_"))
-    both = ordered.join(F.broadcast(r), keys)
-    return both.where((F.col("n_") <= k) & (F.col("n_") > k - F.col("t")) | (F.col("n_") > k) & (F.col("d_lo") <= F.col("r_"))).drop("n_", "r_", "t")
+    grouped = overlap_groups(intervals, keys)
+    t = grouped.groupBy(*keys).agg((F.max("group_no") + 1).alias("t_"))
+    ordered = grouped.withColumn("n_", F.row_number().over(Window.partitionBy(*keys).orderBy("d_hi", "object_id")))
+    r = ordered.where(F.col("n_") <= k).groupBy(*keys).agg(F.max("d_hi").alias("r_"))
+    late = F.col("n_") > k
+    first = F.row_number().over(Window.partitionBy(*keys, "group_no", late).orderBy("n_")) == 1
+    both = ordered.withColumn("first_", first).join(t, keys).join(r, keys)
+    kept = both.where(~late & (F.col("n_") > k - F.col("t_")) | late & F.col("first_") & (F.col("d_lo") <= F.col("r_")))
+    return kept.drop("n_", "t_", "r_", "first_", "group_no")

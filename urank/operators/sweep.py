@@ -15,19 +15,24 @@ from urank.operators import ranks
 KEYS = ["query_id", "object_id", "node_id"]
 
 
-def interval_rank_bounds(intervals: DataFrame, key: str = "query_id", buckets: int = 0) -> DataFrame:
-    """Add r_lo and r_hi to intervals (columns ``key``, object_id, node_id, d_lo, d_hi, w, w_total)."""
-    p = ranks.share()
-    start = intervals.select(key, "object_id", "node_id", F.col("d_lo").alias("at"), F.lit(0).alias("kind"), p.alias("begun"), F.lit(0.0).alias("ended"))
-    end = intervals.select(key, "object_id", "node_id", F.col("d_hi").alias("at"), F.lit(1).alias("kind"), F.lit(0.0).alias("begun"), p.alias("ended"))
+def _swept(intervals: DataFrame, key: str, buckets: int) -> DataFrame:
+    """r_lo and r_hi of every interval, with its weights: ``key``, object_id, node_id, w, w_total, r_lo, r_hi."""
+    p, own_columns = ranks.share(), [key, "object_id", "node_id", "w", "w_total"]
+    start = intervals.select(*own_columns, F.col("d_lo").alias("at"), F.lit(0).alias("kind"), p.alias("begun"), F.lit(0.0).alias("ended"))
+    end = intervals.select(*own_columns, F.col("d_hi").alias("at"), F.lit(1).alias("kind"), F.lit(0.0).alias("begun"), p.alias("ended"))
     events = start.unionByName(end)
     order = ["at", "kind"]
     both = ranks.prefix_sum(events, [key], order, {"all_begun": F.col("begun"), "all_ended": F.col("ended")}, buckets)
     own = Window.partitionBy(key, "object_id").orderBy(*order).rangeBetween(Window.unboundedPreceding, Window.currentRow)
     both = both.withColumn("lo_", F.col("all_ended") - F.sum("ended").over(own)).withColumn("hi_", F.col("all_begun") - F.sum("begun").over(own))
-    per = both.groupBy(key, "object_id", "node_id").agg(F.max(F.when(F.col("kind") == 0, F.col("lo_"))).alias("r_lo"), F.max(F.when(F.col("kind") == 1, F.col("hi_"))).alias("r_hi"))
+    lo, hi = F.max(F.when(F.col("kind") == 0, F.col("lo_"))), F.max(F.when(F.col("kind") == 1, F.col("hi_")))
     zero = F.lit(0.0)
-    return intervals.join(per, [key, "object_id", "node_id"]).withColumn("r_lo", F.greatest("r_lo", zero)).withColumn("r_hi", F.greatest("r_hi", zero))
+    return both.groupBy(*own_columns).agg(F.greatest(lo, zero).alias("r_lo"), F.greatest(hi, zero).alias("r_hi"))
+
+
+def interval_rank_bounds(intervals: DataFrame, key: str = "query_id", buckets: int = 0) -> DataFrame:
+    """Add r_lo and r_hi to intervals (columns ``key``, object_id, node_id, d_lo, d_hi, w, w_total)."""
+    return intervals.join(_swept(intervals, key, buckets).drop("w", "w_total"), [key, "object_id", "node_id"])
 
 
 def object_bounds(ranked: DataFrame, score: str = "expected", key: str = "query_id", phi: tuple[int, int] = (1, 2)) -> DataFrame:
@@ -43,4 +48,4 @@ def object_bounds(ranked: DataFrame, score: str = "expected", key: str = "query_
 
 def sweep(intervals: DataFrame, score: str = "expected", key: str = "query_id", buckets: int = 0, phi: tuple[int, int] = (1, 2)) -> DataFrame:
     """Bounds of each object's score from intervals."""
-    return object_bounds(interval_rank_bounds(intervals, key, buckets), score, key, phi)
+    return object_bounds(_swept(intervals, key, buckets), score, key, phi)

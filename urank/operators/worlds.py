@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -9,17 +11,22 @@ from urank.functions.geometry import hash_uniform
 from urank.model import WORLDS
 
 
+#: Objects of a data set whose worlds are enumerated.
+MAX_OBJECTS = 200
+
+
 def enumerate_worlds(instances: DataFrame, max_worlds: int = 1_000_000) -> tuple[DataFrame, DataFrame]:
     """All worlds of a tiny data set, and their probabilities: ground truth only.
 
     The number of worlds is checked before any is made.
     """
-    sizes = [r[0] for r in instances.groupBy("object_id").count().select("count").limit(64).collect()]
-    total = 1
-    for n in sizes:
-        total *= n
-    if total > max_worlds or len(sizes) == 64:
+    # an object of one instance adds no world; enough others, of two or more, make too many
+    several = instances.groupBy("object_id").count().where("count > 1").select("count").limit(64).collect()
+    total = math.prod(r[0] for r in several)
+    if total > max_worlds:
         raise ValueError(f"over {max_worlds} worlds")
+    if instances.groupBy("object_id").count().limit(MAX_OBJECTS + 1).count() > MAX_OBJECTS:
+        raise ValueError(f"over {MAX_OBJECTS} objects: a world is one row while worlds are made")
     objects = sorted(r[0] for r in instances.select("object_id").distinct().collect())
     combined = None
     for o in objects:

@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -44,7 +44,7 @@ def candidate_sizes(intervals: DataFrame, k: int) -> DataFrame:
     keys = ["query_id"]
     t = selection.max_overlap(intervals, keys)
     sizes = [m.groupBy("query_id").agg(F.count("*").alias("candidates")).withColumn("method", F.lit(n)) for n, m in (("bound", selection.kth_candidates(intervals, keys, k)), ("group", selection.group_candidates(intervals, keys, k)))]
-    return sizes[0].unionByName(sizes[1]).join(F.broadcast(t), "query_id").select("query_id", "method", "candidates", (2 * F.col("t")).alias("bound_2t"))
+    return sizes[0].unionByName(sizes[1]).join(t, "query_id").select("query_id", "method", "candidates", (2 * F.col("t")).alias("bound_2t"))
 
 
 def probe_cost(candidates: DataFrame, cost_column: str | None = None) -> DataFrame:
@@ -52,12 +52,31 @@ def probe_cost(candidates: DataFrame, cost_column: str | None = None) -> DataFra
     return candidates.groupBy("query_id").agg((F.sum(cost_column) if cost_column else F.count("*")).alias("cost"))
 
 
-def timed(action: Callable[[], object], queries: int = 1) -> dict[str, float]:
-    """Wall-clock seconds of an action, whole and per query."""
+def task_totals(spark: SparkSession) -> dict[str, float]:
+    """Sums over all tasks so far: cpu_sec, run_sec, input_mb, input_rows, shuffle_mb (written)."""
+    sc = spark.sparkContext
+    stages = sc._jsc.sc().statusStore().stageList(None, False, False, sc._gateway.new_array(sc._jvm.double, 0), sc._jvm.java.util.ArrayList())
+    out = dict.fromkeys(("cpu_sec", "run_sec", "input_mb", "input_rows", "shuffle_mb"), 0.0)
+    for k in range(stages.size()):
+        x = stages.apply(k)
+        for name, value, unit in (("cpu_sec", x.executorCpuTime(), 1e9), ("run_sec", x.executorRunTime(), 1e3), ("input_mb", x.inputBytes(), 1e6), ("input_rows", x.inputRecords(), 1), ("shuffle_mb", x.shuffleWriteBytes(), 1e6)):
+            out[name] += value / unit
+    return out
+
+
+def timed(action: Callable[[], object], queries: int = 1, spark: SparkSession | None = None) -> dict[str, float]:
+    """Wall-clock seconds of an action, whole and per query.  With a session also the tasks' CPU seconds, their other seconds
+    (reading, writing and waiting), and what they read and shuffled.
+    """
+    before = task_totals(spark) if spark is not None else None
     began = time.perf_counter()
     action()
     took = time.perf_counter() - began
-    return {"sec": took, "sec_per_query": took / max(queries, 1)}
+    out = {"sec": took, "sec_per_query": took / max(queries, 1)}
+    if before is not None:
+        spent = {k: v - before[k] for k, v in task_totals(spark).items()}
+        out |= {"cpu_sec": spent["cpu_sec"], "io_sec": max(0.0, spent["run_sec"] - spent["cpu_sec"])} | {k: spent[k] for k in ("input_mb", "input_rows", "shuffle_mb")}
+    return out
 
 
 def report(rows: DataFrame, by: list[str], value: str = "precision") -> DataFrame:

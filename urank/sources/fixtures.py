@@ -61,6 +61,11 @@ def labels(spark: SparkSession, folder: str) -> DataFrame:
     return made.drop("coords").join(vectors, ["object_id", "instance_id"]).select(*INSTANCES.names)
 
 
+def regions_by_nations(spark: SparkSession, folder: str) -> DataFrame:
+    """Regions by their nations: (number, length of the name): few enough to go through all worlds."""
+    return numbered(load(spark, folder, "nation"), "n_regionkey", [F.col("n_nationkey") / 25.0, F.length("n_name") / 10.0], ["n_nationkey"])
+
+
 def sources(spark: SparkSession, folder: str) -> DataFrame:
     """Document sources by (characters, words)."""
     rows = load(spark, folder, "documents").select(F.regexp_extract("source", r"(\d+)", 1).cast("long").alias("source_no"), "doc_id", "n_chars", F.size(F.split("text", " ")).alias("n_words"))
