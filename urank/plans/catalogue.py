@@ -550,5 +550,5 @@ def _(spark, d):
 
 
 # the experiments at a small scale; the others run by ``python -m urank.plans.workloads``
-for _name in ("W2", "W3", "W7", "W8", "W9", "W10", "W11"):
+for _name in ("W2", "W8", "W11"):
     query(f"workload_{_name.lower()}")(lambda spark, d, n=_name: workloads.as_table(spark, d, n))

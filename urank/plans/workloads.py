@@ -42,7 +42,7 @@ class Scale:
     fanout: int = 32
 
 
-SMALL = Scale(points=3, k=5, ks=(4, 8), m=12, ms=(6, 24), samples=12, many_samples=(4, 12), radii=(0.01, 0.03), shares=(2, 1), model_ks=(5, 10), model_m=32, uncertain=2, uncertain_m=6, fanout=4)
+SMALL = Scale(points=3, k=5, ks=(4, 8), m=12, ms=(6, 24), samples=12, many_samples=(4, 12), radii=(0.01, 0.03), shares=(2, 1), model_ks=(5,), model_m=32, uncertain=1, uncertain_m=6, fanout=8)
 
 
 def _done(df: DataFrame) -> None:
@@ -63,7 +63,7 @@ def _index(inst: DataFrame, scale: Scale, samples: int) -> store.RankIndex:
 ALL = ("full_scan", "exact_er", "exact_mr", "sampled_er", "sampled_mr")
 
 
-def methods(ix: store.RankIndex, queries: DataFrame, k: int, samples: int, wanted: tuple[str, ...] = ALL) -> list[dict]:
+def methods(ix: store.RankIndex, queries: DataFrame, k: int, samples: int, wanted: tuple[str, ...] = ALL, count_pages: bool = True) -> list[dict]:
     """Seconds (CPU and other), pages and rows of the methods over one index, for a batch of queries."""
     n, out, spark = queries.count(), [], ix.spark
     for name in wanted:
@@ -74,10 +74,12 @@ def methods(ix: store.RankIndex, queries: DataFrame, k: int, samples: int, wante
                 kept = ix.contributors(queries, k)
                 _done(baselines.full_scan_knn(ix.instances(kept), queries, k, kept=kept))
 
-            pages = baselines.full_scan_accesses(ix.contributors(queries, k), ix_fanout(ix)).agg(F.sum("probed")).head()[0]
+            if count_pages:
+                pages = baselines.full_scan_accesses(ix.contributors(queries, k), ix_fanout(ix)).agg(F.sum("probed")).head()[0]
         elif name.startswith("exact"):
             run = lambda score=score: _done(ix.refined(queries, k, score))
-            pages = opened(ix, queries, k, score).agg(F.sum("probed")).head()[0]
+            if count_pages:
+                pages = opened(ix, queries, k, score).agg(F.sum("probed")).head()[0]
         else:
 
             def run(score=score):
