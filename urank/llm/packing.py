@@ -216,7 +216,8 @@ def _pack_groups(parts: DataFrame, capacity: int, base: int) -> DataFrame:
     schema = pa.schema([pa.field(f.name, pa.int32() if f.name == "piece" else pa.int64()) for f in _PACKED])
 
     def run(table: pa.Table) -> pa.Table:
-        table = table.sort_by([("length", "descending"), ("ids_crc32", "ascending"), ("doc_id", "ascending"), ("piece", "ascending")])
+        # long and short ones mixed: from there the search ends nearer to the fewest bins than from falling lengths
+        table = table.sort_by([("ids_crc32", "ascending"), ("length", "descending"), ("doc_id", "ascending"), ("piece", "ascending")])
         n = table["length"].to_pylist()
         bins = pack_block(n, capacity)
         block = table["block_"][0].as_py()
