@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 from tests.helpers import lower_median, objects, point, random_spec, reference_by_worlds, reference_ranks, rows_of, top
 from urank.model import from_probabilities, validate_instances
 from urank.operators import approx, baselines, exact, index, prune, ranks, refine, region_index, store, worlds
-from urank.plans import api
+from urank.plans import api, indexes
+from urank.sources import fixtures
 from urank.sources.io import scratch
 
 #: Three objects on a line whose instances come in the order a1 b1 a2 b2 c1 a3 from the origin.
@@ -237,3 +238,15 @@ def test_plans_have_no_cartesian_product_and_broadcast_thresholds(spark, small):
     plan = answer._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "BroadcastHashJoin" in plan
     assert "Python" not in plan and "Pandas" not in plan
+
+
+def test_index_makes_only_what_is_read(spark, small):
+    """The region filter alone needs neither pyramid nor worlds, and many regions lie in few folders."""
+    ix = indexes.indexed(spark, ("lazy", small), lambda: fixtures.compact(spark, small), 8, 20)
+    assert ix.contributors(fixtures.points(spark, [(0, [0.5, 0.5])]), 5).count()
+    assert not indexes._exists(spark, f"{ix.path}/nodes") and not indexes._exists(spark, f"{ix.path}/worlds")
+    assert ix.worlds().count() == 20 * ix.table("regions").count() and not indexes._exists(spark, f"{ix.path}/nodes")
+    assert ix.instances().count() == fixtures.compact(spark, small).count() and ix.table("nodes") is ix.table("nodes")
+    at = F.array(F.col("id") / 70_000.0, F.pmod(F.col("id") * 7919, F.lit(70_001)) / 70_001.0)
+    many = spark.range(70_000).select(F.col("id").alias("object_id"), at.alias("mbr_lo"), at.alias("mbr_hi"), F.lit(1).cast("long").alias("w_total"), F.lit(1).cast("long").alias("n_inst"))
+    assert region_index.place(many).select("slab").distinct().count() <= 64
