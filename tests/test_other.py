@@ -288,3 +288,15 @@ def test_finished_steps_are_deleted(spark):
     assert os.path.isdir(path) and step.count() == 5
     io.release(step, spark.range(1))
     assert not os.path.exists(path)
+
+
+def test_cost_models_read_the_tables(spark, small):
+    from urank.plans import catalogue
+
+    for name in ("expected_candidates_model", "leaf_io_model", "sample_size_model"):
+        found = catalogue.QUERIES[name](spark, small)
+        assert {f.rsplit("/", 1)[1] for f in found.inputFiles()} >= {"lineitem.parquet", "part.parquet"}
+    classes = catalogue._classes(spark, small).collect()
+    assert sum(r["n"] for r in classes) == fixtures.compact(spark, small).select("object_id").distinct().count()
+    got = {(r["tens"], r["k"]): r["value"] for r in catalogue.QUERIES["expected_candidates_model"](spark, small).collect()}
+    assert got == {(r["tens"], k): round(cost.expected_candidates(r["n"], k, r["r"]), 6) for r in classes for k in (10, 40, 100)}
