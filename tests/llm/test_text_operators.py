@@ -221,6 +221,25 @@ def test_word_ids_equal_the_library(monkeypatch, size):
         assert b"".join(encoder.encode(text)) == want, repr(text)
 
 
+def test_word_ids_of_many_texts(monkeypatch):
+    monkeypatch.setattr(tokens, "BATCH_BYTES", 3000)
+    encoder = tokens.WordEncoder(tokens.tokenizer_path("word_bpe_49k.json"))
+    rnd = random.Random(8)
+    texts = [" ".join(rnd.choice(["Some", "river,", "é", "İx", "中文", "'s", "don't", f"w{k}", "x" * 70, f"{'abcdefgh'[k % 8]}q" * (k % 9 + 1), "a\x01b"]) for _ in range(rnd.randint(1, 40))) for k in range(400)]
+    texts += [None, "", "one <|endoftext|> two", "long " * 900, "tab\there\nline"]
+    want = [encoder._one_by_one([t])[0] if t else b"" for t in texts]
+    calls, lib = [], encoder.lib
+
+    class Counted:
+        def encode_batch_fast(self, *given, **options):
+            calls.append(given)
+            return lib.encode_batch_fast(*given, **options)
+
+    encoder.lib = Counted()
+    assert [b"".join(made) for made in encoder.encode_many(texts)] == want
+    assert len(calls) < len(texts) / 2  # words new to the task go to the library for many texts at once
+
+
 # classifier
 
 
