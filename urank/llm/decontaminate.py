@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from urank.llm.common import checkpointed, fields, map_batches, map_rows, pick, place_of, utf8
+from urank.llm.common import checkpointed, fields, kept_by_worker, map_batches, map_rows, pick, place_of, utf8
 
 WINDOW = 10
 #: Bytes of benchmark text that are broadcast and indexed at once; a larger benchmark is searched in several lists.
@@ -147,6 +147,7 @@ class WindowIndex:
 
 
 _built: dict[str, WindowIndex] = {}
+kept_by_worker(_built.clear)
 
 
 def _index(key: str, items: list, window: int) -> WindowIndex:
