@@ -250,3 +250,19 @@ def test_index_makes_only_what_is_read(spark, small):
     at = F.array(F.col("id") / 70_000.0, F.pmod(F.col("id") * 7919, F.lit(70_001)) / 70_001.0)
     many = spark.range(70_000).select(F.col("id").alias("object_id"), at.alias("mbr_lo"), at.alias("mbr_hi"), F.lit(1).cast("long").alias("w_total"), F.lit(1).cast("long").alias("n_inst"))
     assert region_index.place(many).select("slab").distinct().count() <= 64
+
+
+def test_index_lists_few_folders_and_broadcasts_no_table_of_its_own(spark, monkeypatch):
+    """Folders are few enough for the driver to list them without a job, and tables that grow with the data are not sent to it."""
+    monkeypatch.setattr(region_index, "TASK_REGIONS", 4)
+    spec = {o: [(1, [float(o % 17), float(o % 13)]), (1, [float(o % 17) + 0.5, float(o % 13)])] for o in range(400)}
+    inst, q, plans = objects(spark, spec), point(spark, 8, 6), []
+    written = index.materialised
+    monkeypatch.setattr(index, "materialised", lambda df: (plans.append(df._jdf.queryExecution().executedPlan().toString()), written(df))[1])
+    ix = store.build(inst, scratch(spark, "test"), 2, 100)
+    assert ix.table("regions").select(F.shiftright("pos", 33)).distinct().count() > 8 >= ix.table("regions").select("slab").distinct().count() > 1
+    assert plans and all("SortMergeJoin" in p and "BroadcastHashJoin" not in p for p in plans)
+    for name in ("nodes", "worlds"):
+        assert len({f.rpartition("/")[0] for f in ix.table(name).inputFiles()}) <= 32
+    assert rows_of(ix.refined(q, 4)) == rows_of(api.knn(inst, q, 4)) == rows_of(exact.expected_rank_knn(ix.instances(ix.contributors(q, 4)), q, 4, kept=ix.contributors(q, 4)))
+    assert ix.worlds(ix.contributors(q, 4), 60).join(ix.contributors(q, 4), "object_id").count() == 60 * ix.contributors(q, 4).count()
