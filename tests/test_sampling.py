@@ -58,6 +58,17 @@ def test_sampled_worlds(spark, weighted):
     assert drawn.exceptAll(again).count() == 0
 
 
+@pytest.mark.parametrize("weighted", [False, True])
+def test_draws_are_never_broadcast_nor_made_by_one_task(spark, monkeypatch, weighted):
+    monkeypatch.setattr(worlds, "TASK_DRAWS", 500)
+    inst = objects(spark, random_spec(9, n=20, m=6, weighted=weighted))
+    drawn = worlds.sample_worlds(inst, 200)  # 4,000 draws, which look like 20 rows
+    assert drawn.count() == 4000
+    drawn.collect()
+    plan = drawn._jdf.queryExecution().executedPlan().toString()
+    assert "Broadcast" not in plan and "REPARTITION_BY_NUM" in plan
+
+
 def test_error_shrinks_with_worlds_and_precision_is_high(spark):
     spec = {o: [(1, [random.Random(o * 100 + i).random(), random.Random(o * 7 + i).random()]) for i in range(8)] for o in range(60)}
     inst, q = objects(spark, spec).persist(), point(spark, 0.5, 0.5)
